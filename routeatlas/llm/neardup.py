@@ -1,10 +1,12 @@
 """MinHash near-duplicates by an inverted join on signature coordinates.
 
 1. Every whole text becomes its set of k-word shingles (64-bit hashes) and a signature
-   of `coords` minima. Texts with equal sets are one class; only classes go on.
+   of `coords` coordinates, each made of `WIDTH` minima: two sets of similarity s agree on one with
+   chance s**WIDTH, so unrelated texts that share common word pairs hardly ever meet, however
+   many there are. Texts with equal sets are one class; only classes go on.
 2. Each class is posted under its (coordinate, value) pairs. A pair held by one class
    alone is no posting. Two classes that reach the similarity agree on at least
-   `matches` coordinates but for a chance below 1e-6 a pair (40 coordinates, 19 matches,
+   `matches` coordinates but for a chance of about 1e-6 a pair (48 coordinates of 2, 15 matches,
    0.8), so a class with fewer shared postings is skipped, and of the others only the
    rarest (shared - matches + 1) postings are kept: the prefix. Frequent
    postings fall behind the prefix, and any qualifying pair still meets in one.
@@ -36,7 +38,7 @@ from routeatlas.functions.lineage import written
 from routeatlas.llm.words import NONBLANK, Words, mix, shingle_sets, slices, utf8
 from routeatlas.operators.components import connected_components
 
-COORDS, MATCHES = 40, 19
+COORDS, MATCHES, WIDTH = 48, 15, 2
 
 
 def _signers(coords: int) -> tuple[np.ndarray, np.ndarray]:
@@ -55,7 +57,7 @@ def sign(docs: DataFrame, k: int, coords: int, id_col: str, text_col: str) -> Da
     """(doc_id, n, h1, h2, sig): set size, set digests and the minima as int32 coordinates."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        mul, add = _signers(coords)
+        mul, add = _signers(coords * WIDTH)
         for b in batches:
             data, offsets = utf8(b.column(1))
             for lo, hi in slices(offsets):
@@ -67,10 +69,11 @@ def sign(docs: DataFrame, k: int, coords: int, id_col: str, text_col: str) -> Da
                     n[i] = len(s)
                     if len(s):
                         h1[i], h2[i] = _set_ids(s)
-                        low = np.full(coords, np.iinfo(np.uint64).max, np.uint64)
+                        low = np.full(coords * WIDTH, np.iinfo(np.uint64).max, np.uint64)
                         for at in range(0, len(s), 4096):
                             np.minimum(low, (s[at : at + 4096, None] * mul + add).min(axis=0), out=low)
-                        sig[i] = (low >> np.uint64(16)).astype(np.uint32).view(np.int32)
+                        both = mix(low.reshape(coords, WIDTH)) * np.arange(1, 2 * WIDTH, 2, dtype=np.uint64)
+                        sig[i] = (mix(both.sum(axis=1, dtype=np.uint64)) >> np.uint64(32)).astype(np.uint32).view(np.int32)
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(0, (hi - lo) * coords + 1, coords, dtype=np.int32)), pa.array(sig.reshape(-1)))
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), pa.array(n), pa.array(h1), pa.array(h2), lists], ["doc_id", "n", "h1", "h2", "sig"])
 
@@ -128,6 +131,16 @@ def confirm(pairs: DataFrame, docs: DataFrame, k: int, similarity: float, id_col
     return met.mapInArrow(run, f"a {kind}, b {kind}")
 
 
+def _joined(member: DataFrame, links: DataFrame) -> DataFrame:
+    """Components after more links: only the components that these links join are worked on."""
+    side = lambda c: member.select(F.col("node").alias(c), F.col("component").alias(f"c{c}"))
+    ends = links.join(side("a"), "a", "left").join(side("b"), "b", "left").select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b"))
+    above = connected_components(ends.where("a <> b").distinct())
+    known = member.unionByName(above.select("node", F.col("node").alias("component")).join(member.select("node"), "node", "left_anti"))
+    top = above.select(F.col("node").alias("component"), F.col("component").alias("top"))
+    return written(known.join(top, "component", "left").select("node", F.coalesce("top", "component").alias("component")))
+
+
 def near_duplicates(
     docs: DataFrame, k: int = 5, similarity: float = 0.8, coords: int = COORDS, matches: int = MATCHES, id_col: str = "doc_id", text_col: str = "text"
 ) -> DataFrame:
@@ -143,8 +156,8 @@ def near_duplicates(
     tried = written(agreeing(star, classes, matches, similarity))
     links = written(confirm(tried, docs, k, similarity, id_col, text_col))
 
+    member = connected_components(links)
     for between in ("components", "all"):
-        member = connected_components(links)
         labelled = written(posts.join(member, "node", "left").select("token", "node", F.coalesce("component", "node").alias("comp")))
         mixed = labelled.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token")
         left = labelled.join(mixed, "token")
@@ -152,14 +165,14 @@ def near_duplicates(
             left = left.groupBy("token", "comp").agg(F.min("node").alias("node"))
         x, y = left.select("token", F.col("node").alias("a"), F.col("comp").alias("ca")), left.select("token", F.col("node").alias("b"), F.col("comp").alias("cb"))
         met = x.join(y, "token").where("a < b and ca <> cb").select("a", "b").distinct()
-        fresh = agreeing(met.join(tried, ["a", "b"], "left_anti"), classes, matches, similarity)
-        fresh = written(fresh)
+        fresh = written(agreeing(met.join(tried, ["a", "b"], "left_anti"), classes, matches, similarity))
         if not fresh.isEmpty():
             tried = written(tried.unionByName(fresh))
-            links = written(links.unionByName(confirm(fresh, docs, k, similarity, id_col, text_col)))
+            fresh = written(confirm(fresh, docs, k, similarity, id_col, text_col))
+            links = links.unionByName(fresh)
+            member = _joined(member, fresh)
 
     links = links.distinct()
-    member = connected_components(links)
     degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("links"))
     found = classes.select("h1", "h2", "n", "node").join(member, "node", "left").join(degree, "node", "left")
     found = found.select("h1", "h2", "n", F.coalesce("component", "node").alias("rep"), F.coalesce("links", F.lit(0)).cast("long").alias("links"))
