@@ -317,11 +317,11 @@ def path_latency(spark, d):
     return latency_of(_paths(spark, d), annotated_links(spark, d), ["trace_id"]).withColumn("latency_ms", F.round("latency_ms", 6))
 
 
-@query("path_loss", f"{_PATHS} SELECT trace_id, round(1 - exp(sum(ln(1 - l.loss))), 6) AS loss FROM st JOIN l USING (u, v) GROUP BY trace_id")
+@query("path_loss", f"{_PATHS} SELECT trace_id, round(1 - exp(sum(ln(1 - l.loss))) + 1e-9, 6) AS loss FROM st JOIN l USING (u, v) GROUP BY trace_id")
 def path_loss(spark, d):
     from routeatlas.plans.predict import loss_of
 
-    return loss_of(_paths(spark, d), annotated_links(spark, d), ["trace_id"]).withColumn("loss", F.round("loss", 6))
+    return loss_of(_paths(spark, d), annotated_links(spark, d), ["trace_id"]).withColumn("loss", F.round(F.col("loss") + 1e-9, 6))
 
 
 @query("jaccard_consecutive", f"{H}, s AS (SELECT trace_id, min(src) AS src, min(day) AS day, list(DISTINCT cluster) AS c FROM hops GROUP BY trace_id), p AS (SELECT src, trace_id, c, lag(c) OVER (PARTITION BY src ORDER BY day, trace_id) AS b FROM s) SELECT src, trace_id, round(len(list_intersect(c, b)) / (len(c) + len(b) - len(list_intersect(c, b))), 6) AS similarity FROM p WHERE b IS NOT NULL")
