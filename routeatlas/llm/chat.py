@@ -114,13 +114,13 @@ def format_conversations(
     ranked = leaves.withColumn("branch_rank", F.row_number().over(W.partitionBy("tree").orderBy(F.desc("branch_score"), "node")))
     if top is not None:
         ranked = ranked.where(F.col("branch_rank") <= top)
-    path = ranked.select("tree", F.col("node").alias("leaf"), "node", "branch_rank", "branch_score", F.lit(0).cast("long").alias("up"))
+    path = written(ranked.select("tree", F.col("node").alias("leaf"), "node", "branch_rank", "branch_score", F.lit(0).cast("long").alias("up")))
     for k, hop in enumerate(hops):
+        # every ancestor is reached once, by the binary digits of its distance; a round makes only new rows
         h = hop.select(F.col("tree").alias("t2"), F.col("node").alias("n2"), "anc")
-        met = path.join(h, F.col("tree").eqNullSafe(F.col("t2")) & (F.col("node") == F.col("n2")), "left")
-        here, there = F.struct("node", "up"), F.struct(F.col("anc").alias("node"), (F.col("up") + 2**k).alias("up"))
-        both = F.when(F.col("anc").isNull(), F.array(here)).otherwise(F.array(here, there))
-        path = met.select("tree", "leaf", "branch_rank", "branch_score", F.inline(both))
+        above = path.join(h, F.col("tree").eqNullSafe(F.col("t2")) & (F.col("node") == F.col("n2")))
+        above = above.select("tree", "leaf", F.col("anc").alias("node"), "branch_rank", "branch_score", (F.col("up") + 2**k).alias("up"))
+        path = path.unionByName(written(above))
 
     said = rows.select(F.col("tree").alias("t2"), F.col("node").alias("n2"), "role", escape(F.col("role")).alias("er"), escape(F.col("text")).alias("et"))
     piece = F.concat(F.lit(TURN), "er", F.lit(TEXT), "et", F.lit(END))
