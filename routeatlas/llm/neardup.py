@@ -14,9 +14,12 @@
    how frequent its values are, and the smallest id): linear in the posting's length.
    Agreement on `matches` coordinates is counted on the signatures and survivors are
    confirmed on the full shingle sets. Confirmed links give components.
-4. Pairs of one posting that are still in different components are then compared
-   exhaustively, again by agreement and full sets, after a component-level pass with one
-   pair for each two components. No pair inside a component is made.
+4. Classes outside their posting's largest component are then tried against a few, and a few more, random
+   members of it, the nearest first: linear again, and enough for most.
+5. Pairs of one posting that are still in different components are compared exhaustively, inside
+   the join and then on full sets, each pair once. No pair inside a component is made.
+Every comparison first uses a parity bitmap of the full sets, whose differing bits never exceed the symmetric
+difference: an exact bound, so of the pairs that can't be linked hardly any leaves a join.
 
 Defined results: null or wordless texts have an empty set, link with nothing and are their
 own class; a text of fewer than k words is one shingle; rows sharing a doc_id are one node
@@ -30,7 +33,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
@@ -94,17 +97,118 @@ def prefix_postings(classes: DataFrame, coords: int, matches: int) -> DataFrame:
     return kept.select("node", "typical", F.explode(F.transform(first, lambda p: p["token"])).alias("token"))
 
 
-def agreeing(pairs: DataFrame, classes: DataFrame, matches: int, similarity: float) -> DataFrame:
-    """The pairs (a, b) that pass the length bound and agree on enough coordinates."""
-    one = classes.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("sig").alias("sa"))
-    two = classes.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("sig").alias("sb"))
-    met = pairs.join(one, "a").join(two, "b")
-    same = F.size(F.filter(F.zip_with("sa", "sb", lambda x, y: x == y), lambda t: t))
-    fits = F.least("na", "nb") * 100 >= F.greatest("na", "nb") * round(100 * similarity)
-    return met.where(fits).where(same >= matches).select("a", "b")
+def candidate_texts(docs: DataFrame, nodes: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(node, text) of the classes that have any posting: what all confirmations read."""
+    texts = docs.select(F.col(id_col).alias("node"), F.col(text_col).cast("string").alias("text"))
+    return texts.join(nodes, "node")
+
+
+def odd_sketches(texts: DataFrame, k: int) -> DataFrame:
+    """(node, odd, fold): a parity bitmap of each candidate's shingles, 64 longs, and the same folded to 8.
+
+    Bit i is the parity of the shingles that hash to i. Where two bitmaps differ, some shingle is in one set only, so the
+    number of differing bits never exceeds the symmetric difference: a pair whose bitmaps differ too much can't be similar.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            data, offsets = utf8(b.column(1))
+            for lo, hi in slices(offsets):
+                w = Words(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], NONBLANK)
+                bits = np.zeros((hi - lo, 4096), np.uint8)
+                for i, x in enumerate(shingle_sets(w, k)):
+                    bits[i] = np.bincount((x >> np.uint64(52)).astype(np.int64), minlength=4096) & 1
+                longs = np.packbits(bits, axis=1).view(np.int64).reshape(-1)
+                lists = pa.ListArray.from_arrays(pa.array(np.arange(0, (hi - lo) * 64 + 1, 64, dtype=np.int32)), pa.array(longs))
+                fold = np.bitwise_xor.reduce(longs.reshape(-1, 8, 8), axis=1).reshape(-1)
+                folds = pa.ListArray.from_arrays(pa.array(np.arange(0, (hi - lo) * 8 + 1, 8, dtype=np.int32)), pa.array(fold))
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), lists, folds], ["node", "odd", "fold"])
+
+    kind = texts.schema["node"].dataType.simpleString()
+    return texts.select("node", "text").mapInArrow(run, f"node {kind}, odd array<bigint>, fold array<bigint>")
 
 
-def confirm(pairs: DataFrame, docs: DataFrame, k: int, similarity: float, id_col: str, text_col: str) -> DataFrame:
+def _apart(x: Column, y: Column) -> Column:
+    """At how many bits two sketches differ: a lower bound of the symmetric difference."""
+    return F.aggregate(F.zip_with(x, y, lambda p, q: F.bit_count(p.bitwiseXOR(q))), F.lit(0), lambda acc, v: acc + v)
+
+
+def _may_reach(na: Column, nb: Column, folds: tuple[Column, Column], odds: tuple[Column, Column], similarity: float) -> Column:
+    """Whether two sets can be similar enough, by their sizes, then the folded bitmaps, then the full ones: each bound is exact."""
+    need = round(100 * similarity)
+    near = lambda apart: (100 + need) * apart <= (100 - need) * (na + nb)
+    quick = sum((F.bit_count(F.get(folds[0], F.lit(i)).bitwiseXOR(F.get(folds[1], F.lit(i)))) for i in range(8)), F.lit(0))
+    return (F.least(na, nb) * 100 >= F.greatest(na, nb) * need) & near(quick) & near(_apart(*odds))
+
+
+def _agreement(x: Column, y: Column) -> Column:
+    return F.size(F.filter(F.zip_with(x, y, lambda p, q: p == q), lambda t: t))
+
+
+def _compared(pairs: DataFrame, classes: DataFrame, matches: int, similarity: float) -> DataFrame:
+    """pairs that may reach the similarity and agree on enough coordinates, with how far apart they are at least."""
+    one = classes.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("odd").alias("oa"), F.col("fold").alias("fa"), F.col("sig").alias("sa"))
+    two = classes.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("odd").alias("ob"), F.col("fold").alias("fb"), F.col("sig").alias("sb"))
+    met = pairs.join(one, "a")
+    near = _may_reach(F.col("na"), F.col("nb"), (F.col("fa"), F.col("fb")), (F.col("oa"), F.col("ob")), similarity) & (_agreement(F.col("sa"), F.col("sb")) >= matches)
+    met = met.join(two, (met["b"] == two["b"]) & near).drop(two["b"])
+    return met.withColumn("apart", _apart(F.col("oa"), F.col("ob")) / (F.col("na") + F.col("nb"))).drop("na", "nb", "oa", "ob", "fa", "fb", "sa", "sb")
+
+
+def agreeing(pairs: DataFrame, classes: DataFrame, matches: int, similarity: float) -> DataFrame:
+    """The pairs (a, b) that pass the length bound and agree on enough coordinates."""
+    return _compared(pairs, classes, matches, similarity).select("a", "b")
+
+
+def _mixed(posts: DataFrame, member: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(labelled postings of the tokens that still hold several components, each such token's most frequent component)."""
+    labelled = written(posts.join(member, "node", "left").select("token", "node", "typical", F.coalesce("component", "node").alias("comp")))
+    sizes = labelled.groupBy("token", "comp").agg(F.count(F.lit(1)).alias("m"))
+    big = sizes.groupBy("token").agg(F.max_by("comp", F.struct("m", -F.col("comp"))).alias("big"), F.count(F.lit(1)).alias("comps")).where("comps > 1").select("token", "big")
+    return labelled, written(big)
+
+
+def _outsiders(posts: DataFrame, member: DataFrame, centres: int, turn: int, tokens: int = 6) -> DataFrame:
+    """Pairs (a, b, x) of a class x outside its posting's largest component and a few centres of that posting.
+
+    Centres are random members of the largest component and, of the others, the most typical one and random ones (so a
+    second group in the same posting gathers, too). Linear in the postings. What it misses is left to the exhaustive pass.
+    """
+    labelled, big = _mixed(posts, member)
+    met = labelled.join(big, "token").withColumn("inside", F.col("comp") == F.col("big"))
+    draw = F.xxhash64("node", F.lit(turn))
+    w = W.partitionBy("token", "inside").orderBy(draw)
+    inner = met.withColumn("r", F.row_number().over(w)).where(F.col("r") <= centres).select("token", F.col("node").alias("y"), F.col("comp").alias("cy"))
+    lead = met.where(~F.col("inside")).groupBy("token").agg(F.max_by(F.struct("node", "comp"), F.struct("typical", -F.col("node"))).alias("m")).select("token", F.col("m.node").alias("y"), F.col("m.comp").alias("cy"))
+    v = W.partitionBy("node").orderBy(F.xxhash64("token", F.lit(turn)))
+    outer = met.where(~F.col("inside")).withColumn("r", F.row_number().over(v)).where(F.col("r") <= tokens).select("token", F.col("node").alias("x"), F.col("comp").alias("cx"))
+    pairs = outer.join(inner.unionByName(lead), "token").where("cx <> cy")
+    return pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), "x").distinct()
+
+
+def agreeing_best(pairs: DataFrame, classes: DataFrame, tried: DataFrame, matches: int, similarity: float, best: int = 3) -> DataFrame:
+    """Of the pairs of each x that weren't tried, the few that are least apart."""
+    met = _compared(pairs.join(tried, ["a", "b"], "left_anti"), classes, matches, similarity)
+    w = W.partitionBy("x").orderBy("apart", "a", "b")
+    return met.withColumn("r", F.row_number().over(w)).where(F.col("r") <= best).select("a", "b").distinct()
+
+
+def _all_between(posts: DataFrame, member: DataFrame, classes: DataFrame, tried: DataFrame, matches: int, similarity: float) -> DataFrame:
+    """Every untried pair of one posting and two components that agrees on enough coordinates, made once, at its first common token."""
+    labelled, big = _mixed(posts, member)
+    every = posts.groupBy("node").agg(F.array_sort(F.collect_list("token")).alias("tokens"))
+    left = labelled.join(big.select("token"), "token")
+    held = every.join(left.select("node").distinct(), "node").join(classes.select("node", "n", "odd", "fold", "sig"), "node")
+    left = written(left.join(held, "node"))
+    x, y = (left.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("node", "comp", "tokens", "n", "odd", "fold", "sig")]) for s in "xy")
+    on = (x["token"] == y["token"]) & (F.col("node_x") < F.col("node_y")) & (F.col("comp_x") != F.col("comp_y"))
+    on = on & _may_reach(F.col("n_x"), F.col("n_y"), (F.col("fold_x"), F.col("fold_y")), (F.col("odd_x"), F.col("odd_y")), similarity)
+    on = on & (_agreement(F.col("sig_x"), F.col("sig_y")) >= matches) & (F.element_at(F.array_intersect("tokens_x", "tokens_y"), 1) == x["token"])
+    met = x.join(y, on).select(F.col("node_x").alias("a"), F.col("node_y").alias("b"))
+    return met.join(tried, ["a", "b"], "left_anti")
+
+
+def confirm(pairs: DataFrame, texts: DataFrame, k: int, similarity: float) -> DataFrame:
     """The pairs whose full shingle sets reach the similarity, compared in integers."""
     need = round(100 * similarity)
 
@@ -124,10 +228,9 @@ def confirm(pairs: DataFrame, docs: DataFrame, k: int, similarity: float, id_col
                 part = b.slice(lo, hi - lo).filter(pa.array(ok))
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1)], ["a", "b"])
 
-    kind = docs.schema[id_col].dataType.simpleString()
-    texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("t"))
-    met = pairs.join(texts.select(F.col("id").alias("a"), F.col("t").alias("ta")), "a")
-    met = met.join(texts.select(F.col("id").alias("b"), F.col("t").alias("tb")), "b").select("a", "b", "ta", "tb")
+    kind = texts.schema["node"].dataType.simpleString()
+    met = pairs.join(texts.select(F.col("node").alias("a"), F.col("text").alias("ta")), "a")
+    met = met.join(texts.select(F.col("node").alias("b"), F.col("text").alias("tb")), "b").select("a", "b", "ta", "tb")
     return met.mapInArrow(run, f"a {kind}, b {kind}")
 
 
@@ -149,28 +252,27 @@ def near_duplicates(
     classes = signed.where("n > 0 and doc_id is not null").groupBy("h1", "h2", "n").agg(F.min("doc_id").alias("node"), F.first("sig").alias("sig"))
     classes = written(classes)
     posts = written(prefix_postings(classes, coords, matches))
+    texts = written(candidate_texts(docs, posts.select("node").distinct(), id_col, text_col))
+    cands = written(classes.join(odd_sketches(texts, k).groupBy("node").agg(F.first("odd").alias("odd"), F.first("fold").alias("fold")), "node").select("node", "n", "sig", "odd", "fold"))
 
     centre = posts.groupBy("token").agg(F.max_by("node", F.struct("typical", -F.col("node"))).alias("c1"), F.min("node").alias("c2"), F.count(F.lit(1)).alias("m")).where("m > 1")
     star = posts.join(centre, "token").select("node", F.explode(F.array("c1", "c2")).alias("c")).where("node <> c")
     star = star.select(F.least("node", "c").alias("a"), F.greatest("node", "c").alias("b")).distinct()
-    tried = written(agreeing(star, classes, matches, similarity))
-    links = written(confirm(tried, docs, k, similarity, id_col, text_col))
+    tried = written(agreeing(star, cands, matches, similarity))
+    links = written(confirm(tried, texts, k, similarity))
 
     member = connected_components(links)
-    for between in ("components", "all"):
-        labelled = written(posts.join(member, "node", "left").select("token", "node", F.coalesce("component", "node").alias("comp")))
-        mixed = labelled.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token")
-        left = labelled.join(mixed, "token")
-        if between == "components":
-            left = left.groupBy("token", "comp").agg(F.min("node").alias("node"))
-        x, y = left.select("token", F.col("node").alias("a"), F.col("comp").alias("ca")), left.select("token", F.col("node").alias("b"), F.col("comp").alias("cb"))
-        met = x.join(y, "token").where("a < b and ca <> cb").select("a", "b").distinct()
-        fresh = written(agreeing(met.join(tried, ["a", "b"], "left_anti"), classes, matches, similarity))
-        if not fresh.isEmpty():
-            tried = written(tried.unionByName(fresh))
-            fresh = written(confirm(fresh, docs, k, similarity, id_col, text_col))
-            links = links.unionByName(fresh)
-            member = _joined(member, fresh)
+    for turn, centres in enumerate((4, 16)):
+        fresh = written(agreeing_best(_outsiders(posts, member, centres, turn), cands, tried, matches, similarity))
+        if fresh.isEmpty():
+            continue
+        tried = written(tried.unionByName(fresh))
+        fresh = written(confirm(fresh, texts, k, similarity))
+        links, member = links.unionByName(fresh), _joined(member, fresh)
+    fresh = written(_all_between(posts, member, cands, tried, matches, similarity))
+    if not fresh.isEmpty():
+        fresh = written(confirm(fresh, texts, k, similarity))
+        links, member = links.unionByName(fresh), _joined(member, fresh)
 
     links = links.distinct()
     degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("links"))
