@@ -11,12 +11,13 @@ from pyspark.sql import functions as F
 
 from routeatlas.functions.lineage import written
 
-_BY = W.partitionBy("trace_id").orderBy("apos")
+def _by():
+    return W.partitionBy("trace_id").orderBy("apos")
 
 
 def adjacency(ap: DataFrame) -> DataFrame:
     """Distinct undirected AS adjacencies, both ways: (a, b)."""
-    pairs = ap.select(F.col("asn").alias("a"), F.lead("asn").over(_BY).alias("b")).where("b is not null and a <> b").distinct()
+    pairs = ap.select(F.col("asn").alias("a"), F.lead("asn").over(_by()).alias("b")).where("b is not null and a <> b").distinct()
     return pairs.unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
 
 
@@ -26,7 +27,7 @@ def degrees(ap: DataFrame) -> DataFrame:
 
 def triples(ap: DataFrame, bgp: DataFrame | None = None, symmetric: bool = True) -> DataFrame:
     """Distinct runs of three ASes, closed under reversal if symmetric."""
-    runs = lambda p: p.select(F.col("asn").alias("a1"), F.lead("asn", 1).over(_BY).alias("a2"), F.lead("asn", 2).over(_BY).alias("a3")).where("a3 is not null")
+    runs = lambda p: p.select(F.col("asn").alias("a1"), F.lead("asn", 1).over(_by()).alias("a2"), F.lead("asn", 2).over(_by()).alias("a3")).where("a3 is not null")
     found = runs(ap) if bgp is None else runs(ap).unionByName(runs(bgp))
     found = found.distinct()
     return found.unionByName(found.select(F.col("a3").alias("a1"), "a2", F.col("a1").alias("a3"))).distinct() if symmetric else found
@@ -34,14 +35,14 @@ def triples(ap: DataFrame, bgp: DataFrame | None = None, symmetric: bool = True)
 
 def upstreams(ap: DataFrame) -> DataFrame:
     """(asn, upstream): ASes seen directly before an AS anywhere."""
-    return ap.select("asn", F.lag("asn").over(_BY).alias("upstream")).where("upstream is not null").distinct()
+    return ap.select("asn", F.lag("asn").over(_by()).alias("upstream")).where("upstream is not null").distinct()
 
 
 def providers(ap: DataFrame, level: str = "as") -> DataFrame:
     """(asn[, prefix], provider): ASes seen directly before an AS on paths that end in it. level 'prefix': per destination prefix."""
     full = W.partitionBy("trace_id").orderBy("apos").rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
     keys = ["asn"] + (["prefix"] if level == "prefix" else [])
-    ends = ap.select(*keys, F.lag("asn").over(_BY).alias("provider"), F.col("apos"), F.max("apos").over(full).alias("last"))
+    ends = ap.select(*keys, F.lag("asn").over(_by()).alias("provider"), F.col("apos"), F.max("apos").over(full).alias("last"))
     return ends.where("apos = last and provider is not null").select(*keys, "provider").distinct()
 
 
@@ -49,7 +50,7 @@ def strict_providers(ap: DataFrame, level: str = "as") -> DataFrame:
     """Provider rows of the ASes (or prefixes) whose providers are a proper subset of their upstreams: the only ones a check needs."""
     prov = providers(ap, level)
     keys = [c for c in prov.columns if c != "provider"]
-    up = upstreams(ap) if level == "as" else ap.select("asn", "prefix", F.lag("asn").over(_BY).alias("upstream")).where("upstream is not null").distinct()
+    up = upstreams(ap) if level == "as" else ap.select("asn", "prefix", F.lag("asn").over(_by()).alias("upstream")).where("upstream is not null").distinct()
     n_up = upstreams(ap).groupBy("asn").agg(F.count(F.lit(1)).alias("n_up")) if level == "prefix" else up.groupBy(*keys).agg(F.count(F.lit(1)).alias("n_up"))
     n_prov = prov.groupBy(*keys).agg(F.count(F.lit(1)).alias("n_prov"))
     fewer = n_prov.join(n_up, "asn" if level == "prefix" else keys).where("n_prov < n_up").select(*keys)
@@ -69,7 +70,7 @@ def relationships(ap: DataFrame, peer_ratio: float = 60.0, sibling_votes: int =
     rows = ap.select("trace_id", "apos", "asn").join(F.broadcast(deg), "asn")
     rows = rows.withColumn("crest", F.max(F.struct("degree", (-F.col("apos")).alias("p"))).over(full))
     edges = rows.select(
-        "trace_id", "apos", (-F.col("crest.p")).alias("top"), F.col("asn").alias("x"), F.col("degree").alias("dx"), F.lead("asn").over(_BY).alias("y"), F.lead("degree").over(_BY).alias("dy"),
+        "trace_id", "apos", (-F.col("crest.p")).alias("top"), F.col("asn").alias("x"), F.col("degree").alias("dx"), F.lead("asn").over(_by()).alias("y"), F.lead("degree").over(_by()).alias("dy"),
     ).where("y is not null")
     up = F.col("apos") < F.col("top")
     voted = edges.select(
@@ -120,7 +121,7 @@ def preferences(ap: DataFrame, ratio: float = 3.0, same_length: bool = True, dis
     adj = written(adjacency(ap)) if adj is None else adj
     dist = as_distance(adj) if dist is None else dist
     full = W.partitionBy("trace_id").orderBy("apos").rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
-    rows = ap.select("trace_id", "apos", "asn", F.lead("asn").over(_BY).alias("took"), F.max("apos").over(full).alias("last"), F.last("asn").over(full).alias("d"), F.collect_list("asn").over(_BY.rowsBetween(W.unboundedPreceding, 0)).alias("passed"))
+    rows = ap.select("trace_id", "apos", "asn", F.lead("asn").over(_by()).alias("took"), F.max("apos").over(full).alias("last"), F.last("asn").over(full).alias("d"), F.collect_list("asn").over(_by().rowsBetween(W.unboundedPreceding, 0)).alias("passed"))
     taken = rows.where("took is not null").select(F.col("asn").alias("a1"), F.col("took").alias("better"), "d", (F.col("last") - F.col("apos") - 1).alias("left"), "passed", "trace_id")
     if distinct_routes:
         taken = taken.drop("trace_id").distinct()

@@ -8,14 +8,15 @@ from pyspark.sql import functions as F
 
 from routeatlas.functions.lineage import written
 
-_BY = W.partitionBy("trace_id").orderBy("pos")
+def _by():
+    return W.partitionBy("trace_id").orderBy("pos")
 
 
 def steps(hops: DataFrame, *carried: str) -> DataFrame:
     """Consecutive cluster pairs (u, v) of each trace; carried columns are taken from the later hop."""
     pairs = hops.select(
-        "trace_id", "pos", "src", "plane", F.col("cluster").alias("u"), F.col("asn").alias("as_u"), F.lead("cluster").over(_BY).alias("v"), F.lead("asn").over(_BY).alias("as_v"),
-        *[F.lead(c).over(_BY).alias(c) for c in carried],
+        "trace_id", "pos", "src", "plane", F.col("cluster").alias("u"), F.col("asn").alias("as_u"), F.lead("cluster").over(_by()).alias("v"), F.lead("asn").over(_by()).alias("as_v"),
+        *[F.lead(c).over(_by()).alias(c) for c in carried],
     )
     return pairs.where("v is not null and u <> v")
 

@@ -6,13 +6,14 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-_BY = W.partitionBy("trace_id").orderBy("pos")
+def _by():
+    return W.partitionBy("trace_id").orderBy("pos")
 
 
 def normalise(hops: DataFrame) -> DataFrame:
     """Drop unanswered hops (null cluster), collapse repeats, renumber from 1. Other columns of the first of each run stay."""
-    answered = hops.where("cluster is not null").withColumn("__before", F.lag("cluster").over(_BY))
-    return answered.where(~F.col("__before").eqNullSafe(F.col("cluster"))).drop("__before").withColumn("pos", F.row_number().over(_BY))
+    answered = hops.where("cluster is not null").withColumn("__before", F.lag("cluster").over(_by()))
+    return answered.where(~F.col("__before").eqNullSafe(F.col("cluster"))).drop("__before").withColumn("pos", F.row_number().over(_by()))
 
 
 def as_hops(hops: DataFrame) -> DataFrame:

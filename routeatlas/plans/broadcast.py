@@ -110,7 +110,7 @@ class Graph:
 
 
 def _cost(label: tuple) -> tuple:
-    return label[:5]
+    return (*label[:4], len(label[4]), label[4])
 
 
 def load(edges: DataFrame, policy: Policy, data: PolicyData) -> Graph:

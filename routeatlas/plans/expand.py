@@ -83,16 +83,16 @@ def up_down(links: DataFrame, rel: DataFrame | None, policy: Policy, late: DataF
 def closure(edges: DataFrame, most_doublings: int = 6) -> DataFrame:
     """Least-latency ways over class-keeping edges inside ASes (kind 0): (v, w, us, path from v up to but without w).
 
-    Min-plus doubling; ties by path. ASes are small, so the closure is a small multiple of the edges.
+    Min-plus doubling; ties by length, then path. ASes are small, so the closure is a small multiple of the edges.
     """
     from routeatlas.functions.lineage import written
 
     one = edges.where("kind = 0 and ecls = 0").select("v", "w", "us", F.array("v").alias("path"))
-    have = written(one.groupBy("v", "w").agg(F.min(F.struct("us", "path")).alias("m")).select("v", "w", "m.us", "m.path"))
+    have = written(one.groupBy("v", "w").agg(F.min(F.struct("us", F.size("path").alias("len"), "path")).alias("m")).select("v", "w", "m.us", "m.path"))
     for _ in range(most_doublings):
         a, b = have.alias("a"), have.alias("b")
         two = a.join(b, F.col("a.w") == F.col("b.v")).where("a.v <> b.w").select(F.col("a.v"), F.col("b.w"), (F.col("a.us") + F.col("b.us")).alias("us"), F.concat("a.path", "b.path").alias("path"))
-        best = have.unionByName(two).groupBy("v", "w").agg(F.min(F.struct("us", "path")).alias("m")).select("v", "w", "m.us", "m.path")
+        best = have.unionByName(two).groupBy("v", "w").agg(F.min(F.struct("us", F.size("path").alias("len"), "path")).alias("m")).select("v", "w", "m.us", "m.path")
         best = written(best)
         grown = best.agg(F.count(F.lit(1)), F.sum("us")).first() != have.agg(F.count(F.lit(1)), F.sum("us")).first()
         have = best

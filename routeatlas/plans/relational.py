@@ -5,7 +5,7 @@ only. A level is: take the candidates of the lowest level, drop settled nodes, r
 preferences, spread inside the AS through the closure, keep the least cost for each (destination,
 node), cross AS borders. Labels stay partitioned by destination; the graph is broadcast when small.
 
-Cost order within a level: (worse, exit_us, pending, latency_us, path), a total order, so every solver agrees.
+Cost order within a level: (worse, exit_us, pending, latency_us, nodes on the path, path), a total order, so every solver agrees.
 """
 
 from __future__ import annotations
@@ -37,7 +37,7 @@ KEEP = ["dst", "prefix", "das", "node", "asn", "cls", "hops", "worse", "exit_us"
 
 
 def _key() -> Column:
-    return F.struct("worse", "exit_us", "pending", "latency_us", "path", "next_as", "as_path", "asn", "cls", "hops", "prefix", "das")
+    return F.struct("worse", "exit_us", "pending", "latency_us", F.size("path").alias("len"), "path", "next_as", "as_path", "asn", "cls", "hops", "prefix", "das")
 
 
 def _best(rows: DataFrame, keys: list[str]) -> DataFrame:
@@ -98,17 +98,14 @@ def _relaxed(labels: DataFrame, edges: DataFrame, policy: Policy, data: PolicyDa
 
 def _preferred(seeds: DataFrame, data: PolicyData) -> DataFrame:
     """worse = losses - wins of the next AS among the candidates of the same (destination, plane, AS)."""
-    group = ["dst", "prefix", "plane", "asn"]
-    named = seeds.withColumn("plane", F.floor(F.col("node") / PLANE))
-    opts = named.select(*group, "next_as").distinct()
+    group = ["dst", "pfx", "plane", "asn"]
+    named = seeds.withColumn("plane", F.floor(F.col("node") / PLANE)).withColumn("pfx", F.coalesce("prefix", F.lit(-1)))
+    opts = named.where("next_as is not null").select(*group, "next_as").distinct()
     p = small(data.preferences.select(F.col("a1").alias("asn"), F.col("better").alias("next_as"), F.col("worse").alias("other")))
     pairs = opts.join(p, ["asn", "next_as"]).join(opts.withColumnRenamed("next_as", "other"), [*group, "other"])
     one = pairs.select(*group, F.explode(F.array(F.struct("next_as", F.lit(-1).alias("s")), F.struct(F.col("other").alias("next_as"), F.lit(1).alias("s")))).alias("x"))
-    score = one.groupBy(*[F.col(g).alias(f"g_{g}") for g in group], F.col("x.next_as").alias("g_next")).agg(F.sum("x.s").cast("int").alias("score"))
-    on = F.lit(True)
-    for g in group:
-        on = on & F.col(g).eqNullSafe(F.col(f"g_{g}"))
-    met = named.join(score, on & (F.col("next_as") == F.col("g_next")), "left")
+    score = one.select(*group, "x.next_as", "x.s").groupBy(*group, "next_as").agg(F.sum("s").cast("int").alias("score"))
+    met = named.join(score, [*group, "next_as"], "left")
     return met.withColumn("worse", F.coalesce("score", F.lit(0))).select(*KEEP)
 
 
@@ -165,8 +162,8 @@ def solve(edges: DataFrame, dsts: DataFrame, policy: Policy, data: PolicyData, p
             raised.append(over.where(F.col("cls") > low["cls"]))
             over = over.where(F.col("cls") == low["cls"])
             # a late crossing that improves nothing ends the level
-            b = fresh.select(*[F.col(k).alias(f"s_{k}") for k in keys], F.struct("worse", "exit_us", "pending", "latency_us", "path").alias("have"))
-            better = over.join(b, same_keys(over, b), "left").where(F.col("have").isNull() | (F.struct("worse", "exit_us", "pending", "latency_us", "path") < F.col("have"))).select(*KEEP)
+            b = fresh.select(*[F.col(k).alias(f"s_{k}") for k in keys], F.struct("worse", "exit_us", "pending", "latency_us", F.size("path").alias("len"), "path").alias("have"))
+            better = over.join(b, same_keys(over, b), "left").where(F.col("have").isNull() | (F.struct("worse", "exit_us", "pending", "latency_us", F.size("path").alias("len"), "path") < F.col("have"))).select(*KEEP)
             if settled is not None:
                 s = settled.select(*[F.col(k).alias(f"s_{k}") for k in keys])
                 better = better.join(s, same_keys(better, s), "left_anti")

@@ -529,3 +529,14 @@ def outlier_links(spark, d):
     c = context(spark, d)
     own = c.out_hops().withColumn("rtt_step", F.col("true_ms"))
     return outliers(own, c.atlas.links.where("owner is null"), 8.0)
+
+
+@query("udtf_paths")
+def udtf_paths(spark, d):
+    """The same answers through SQL: a LATERAL join with the table function predict_path."""
+    from routeatlas.api import PathAtlas
+
+    c = context(spark, d)
+    PathAtlas(spark, c.atlas).register("w3")
+    c.validation.repartition(8, "dst").sortWithinPartitions("dst").createOrReplaceTempView("ra_pairs")
+    return spark.sql("SELECT p.src, p.dst, t.path, t.as_path, t.latency_ms, t.as_hops FROM ra_pairs p, LATERAL predict_path(p.src, p.dst) t")
