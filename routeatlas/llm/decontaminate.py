@@ -214,12 +214,12 @@ def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
         grown = F.struct(last["at"].alias("at"), (F.greatest(last["at"] + last["n"], s["at"] + s["n"]) - last["at"]).alias("n"))
         return F.when(joins, F.concat(F.slice(acc, 1, F.greatest(F.size(acc) - 1, F.lit(0))), F.array(grown))).otherwise(F.concat(acc, F.array(s)))
 
-    merged = merged.select("k1", "k2", F.aggregate("s", zero, add).alias("spans"), "items")
+    merged = merged.select(F.col("k1").alias("__k1"), F.col("k2").alias("__k3"), F.aggregate("s", zero, add).alias("__spans"), F.col("items").alias("__items"))
     bare = find(Block([], window, shingle), F.col(text_col))
     named = docs.withColumn("__k2", F.xxhash64(text_col)).withColumn("__h", bare)
-    met = named.join(merged, F.col(id_col).eqNullSafe(F.col("k1")) & (F.col("__k2") == F.col("k2")), "left")
-    spans = F.coalesce("spans", zero)
-    hit = F.struct(F.col("__h.n_words").alias("n_words"), covered(spans).alias("n_hit"), spans.alias("spans"), F.coalesce("items", F.array().cast("array<string>")).alias("items"))
+    met = named.join(merged, F.col(id_col).eqNullSafe(F.col("__k1")) & (F.col("__k2") == F.col("__k3")), "left")
+    spans = F.coalesce("__spans", zero)
+    hit = F.struct(F.col("__h.n_words").alias("n_words"), covered(spans).alias("n_hit"), spans.alias("spans"), F.coalesce("__items", F.array().cast("array<string>")).alias("items"))
     return met.select(*[docs[c] for c in docs.columns], hit.alias("hit"))
 
 
