@@ -168,7 +168,7 @@ def _mixed(posts: DataFrame, member: DataFrame) -> tuple[DataFrame, DataFrame]:
     return labelled, written(big)
 
 
-def _outsiders(posts: DataFrame, member: DataFrame, centres: int, turn: int, tokens: int = 6) -> DataFrame:
+def _outsiders(posts: DataFrame, member: DataFrame, centres: int, turn: int, tokens: int = 4) -> DataFrame:
     """Pairs (a, b, x) of a class x outside its posting's largest component and a few centres of that posting.
 
     Centres are random members of the largest component and, of the others, the most typical one and random ones (so a
@@ -262,7 +262,7 @@ def near_duplicates(
     links = written(confirm(tried, texts, k, similarity))
 
     member = connected_components(links)
-    for turn, centres in enumerate((4, 16)):
+    for turn, centres in enumerate((2, 6)):
         fresh = written(agreeing_best(_outsiders(posts, member, centres, turn), cands, tried, matches, similarity))
         if fresh.isEmpty():
             continue
