@@ -1,7 +1,7 @@
 """Quality classifier by compression: one zstandard dictionary of good text, one of bad.
 
 A text is compressed in blocks with either dictionary; the difference of the two sizes over
-their sum says which dictionary foresaw the text better. A logistic curve, fitted on labelled
+their sum says which dictionary foresaw the text better. A logistic curve, fitted on the fourth of the labelled
 rows that built no dictionary, turns the difference into a score between 0 and 1.
 
 The labelled sample is bounded: at most `rows_per_class` rows of each label, taken by a hash of the
@@ -14,6 +14,7 @@ every score is 0.5; an empty table gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
+import random
 from dataclasses import dataclass
 
 import numpy as np
@@ -23,11 +24,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-ROWS_PER_CLASS = 1500
+ROWS_PER_CLASS = 2000
 MOST_CHARS = 100_000
-DICTIONARY_BYTES = 112_640
-BLOCK_BYTES = 4096
-LEVEL = 3
+DICTIONARY_BYTES = 2_000_000
+PIECE_BYTES = 512
+BLOCK_BYTES = 512
+LEVEL = 9
 
 
 @dataclass(frozen=True)
@@ -45,7 +47,7 @@ class CompressionModel:
             return np.zeros(len(texts))
         packers = []
         for raw in (self.good, self.bad):
-            known = zstandard.ZstdCompressionDict(raw)
+            known = zstandard.ZstdCompressionDict(raw, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
             known.precompute_compress(level=self.level)
             packers.append(zstandard.ZstdCompressor(level=self.level, dict_data=known, write_content_size=False, write_checksum=False, write_dict_id=False))
         out = np.zeros(len(texts))
@@ -61,19 +63,22 @@ class CompressionModel:
         return 1 / (1 + np.exp(-z))
 
 
-def _dictionary(texts: list[str], size: int, block: int) -> bytes:
-    samples = [raw[at : at + block] for t in texts for raw in [t.encode("utf-8", "replace")] for at in range(0, len(raw), block)]
-    try:
-        return zstandard.train_dictionary(size, samples, k=256, d=8, level=LEVEL).as_bytes()
-    except zstandard.ZstdError:  # too few samples to train on: their own bytes serve
-        return b"".join(samples)[-size:]
+def _dictionaries(good: list[str], bad: list[str], size: int) -> tuple[bytes, bytes]:
+    """Two dictionaries of equal size: pieces of the sampled texts in a fixed random order, so every kind of text has its share."""
+    out = []
+    for texts in (good, bad):
+        pieces = [raw[at : at + PIECE_BYTES] for t in texts for raw in [t.encode("utf-8", "replace")] for at in range(0, len(raw), PIECE_BYTES)]
+        random.Random(17).shuffle(pieces)
+        out.append(b"".join(pieces))
+    size = min(size, *map(len, out))
+    return out[0][:size], out[1][:size]
 
 
-def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3) -> tuple[float, float]:
-    """Slope and offset with both classes weighted alike; a small ridge keeps separable data finite."""
+def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-5, share: float = 0.5) -> tuple[float, float]:
+    """Slope and offset with class 1 weighted as `share` of all; a small ridge keeps separable data finite."""
     spread = float(np.std(x)) or 1.0
     m = np.stack([x / spread, np.ones_like(x)], 1)
-    wt = np.where(y > 0, 0.5 / max(y.sum(), 1), 0.5 / max((1 - y).sum(), 1))
+    wt = np.where(y > 0, share / max(y.sum(), 1), (1 - share) / max((1 - y).sum(), 1))
     beta = np.zeros(2)
     for _ in range(50):
         p = 1 / (1 + np.exp(-np.clip(m @ beta, -30, 30)))
@@ -95,6 +100,8 @@ def fit(
     if learn is not None:
         marks = marks.withColumnRenamed("id", id_col).where(learn).withColumnRenamed(id_col, "id")
     marks = marks.groupBy("id").agg(F.min("y").alias("y"), F.max("y").alias("z")).where("y = z").drop("z")
+    # how often each label occurs, over all labels: the curve is calibrated to it
+    often = {r["y"]: r["count"] for r in marks.groupBy("y").count().collect()}
     order = F.xxhash64("id", F.lit(17))
     # texts too long or empty are passed over, so three times the bound is drawn before the texts are seen
     ranked = marks.withColumn("r", F.row_number().over(W.partitionBy("y").orderBy(order, "id"))).where(F.col("r") <= 3 * rows_per_class)
@@ -102,13 +109,13 @@ def fit(
     w = W.partitionBy("y").orderBy("r", F.xxhash64("text"))
     found = texts.join(F.broadcast(ranked), "id").withColumn("n", F.row_number().over(w)).where(F.col("n") <= rows_per_class)
     rows = found.select("y", "n", "text").collect()  # bounded: 2 * rows_per_class
-    by = {(y, part): [r["text"] for r in sorted(rows, key=lambda r: r["n"]) if r["y"] == y and (r["n"] % 2 == 1) == part] for y in (0, 1) for part in (True, False)}
+    by = {(y, part): [r["text"] for r in sorted(rows, key=lambda r: r["n"]) if r["y"] == y and (r["n"] % 4 != 0) == part] for y in (0, 1) for part in (True, False)}
     if not by[0, True] or not by[1, True]:
         return CompressionModel(b"", b"", 0.0, 0.0)
-    bare = CompressionModel(_dictionary(by[1, True], dictionary_bytes, BLOCK_BYTES), _dictionary(by[0, True], dictionary_bytes, BLOCK_BYTES), 0.0, 0.0)
+    bare = CompressionModel(*_dictionaries(by[1, True], by[0, True], dictionary_bytes), 0.0, 0.0)
     good, bad = (by[y, False] or by[y, True] for y in (1, 0))
     x = bare.differences(good + bad)
-    slope, offset = _logistic(x, np.array([1.0] * len(good) + [0.0] * len(bad)))
+    slope, offset = _logistic(x, np.array([1.0] * len(good) + [0.0] * len(bad)), share=often[1] / (often[0] + often[1]))
     return CompressionModel(bare.good, bare.bad, slope, offset)
 
 
