@@ -54,7 +54,7 @@ def test_preferences_by_enumeration(spark):
 
 
 def test_relationships_of_a_tree(spark):
-    got = {(r["a"], r["b"]): r["kind"] for r in asgraph.relationships(ap(spark, *([[4, 2, 1, 3, 5]] * 3 + [[6, 2, 1, 3, 7]] * 3 + [[4, 2, 1, 8]] * 2)), peer_ratio=1.0).collect()}
+    got = {(r["a"], r["b"]): r["kind"] for r in asgraph.relationships(ap(spark, *([[4, 2, 1, 3, 5]] * 3 + [[6, 2, 1, 3, 7]] * 3 + [[4, 2, 1, 8]] * 2 + [[6, 2, 1, 9]] * 2)), peer_ratio=1.0).collect()}
     assert got[2, 4] == "provider" and got[4, 2] == "customer" and got[1, 2] == "provider"
 
 
