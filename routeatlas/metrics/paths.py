@@ -66,9 +66,12 @@ def coverage_gap(truth: DataFrame, links: DataFrame) -> DataFrame:
 
 
 def error_quantiles(df: DataFrame, estimate: str, real: str, by: tuple[str, ...] = (), below: float | None = None) -> DataFrame:
-    """Fixed quantiles of the absolute error, its mean, and the share below a bound."""
+    """Pairs asked and pairs n with an estimate; over these n, fixed quantiles of the absolute error and the share below a bound.
+
+    Techniques that answer different pairs are only comparable on the pairs that all of them answer.
+    """
     err = F.abs(F.col(estimate) - F.col(real))
-    aggs = [F.count(err).alias("n"), *[F.round(F.percentile(err, F.lit(q)), 6).alias(f"q{round(q * 100)}") for q in QUANTILES]]
+    aggs = [F.count(F.lit(1)).alias("asked"), F.count(err).alias("n"), *[F.round(F.percentile(err, F.lit(q)), 6).alias(f"q{round(q * 100)}") for q in QUANTILES]]
     if below is not None:
         aggs.append(F.round(F.avg(F.when(err.isNotNull(), (err < below).cast("double"))), 6).alias("below"))
     return df.groupBy(*by).agg(*aggs)

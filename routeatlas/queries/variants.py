@@ -12,7 +12,7 @@ from routeatlas.metrics import paths as M
 from routeatlas.operators import asgraph
 from routeatlas.operators.traces import outliers
 from routeatlas.queries.builders import planted_relations
-from routeatlas.queries.evaluation import _coordinates, _detours, _rtt_estimates
+from routeatlas.queries.evaluation import _coordinates, _detours, _rtt_estimates, _stacked
 from routeatlas.queries.registry import query
 
 
@@ -70,3 +70,32 @@ def outlier_clients(spark, d):
     own = own.withColumn("rtt_step", F.when(F.col("faulty"), 10 * F.col("true_ms")).otherwise(F.col("true_ms")))
     flagged = outliers(own, c.atlas.links.where("owner is null"), 8.0).select("src", "u", "v").distinct().groupBy("src").agg(F.count(F.lit(1)).alias("flagged"))
     return clients.join(flagged, "src", "left").select("src", "faulty", F.coalesce("flagged", F.lit(0)).cast("long").alias("flagged"))
+
+
+_TECHNIQUES = {"full": "full_ms", "splice": "splice_ms", "coordinates": "coord_ms"}
+
+
+@query("latency_error_common")
+def latency_error_common(spark, d):
+    """Latency errors over the validation pairs that every technique answers, in both directions."""
+    c = context(spark, d)
+    both = _rtt_estimates(c).where(" and ".join(f"{x} is not null" for x in _TECHNIQUES.values())).select("src", "dst")
+    s = _stacked(c, "real_ms", _TECHNIQUES).join(both, ["src", "dst"], "left_semi")
+    return M.error_quantiles(s, "estimate", "real_ms", ("technique",), 20.0)
+
+
+@query("latency_error_filled")
+def latency_error_filled(spark, d):
+    """Over all validation pairs: the full predictor with the base predictor in each direction it has no route for, and base alone.
+
+    The filling is our own; `filled` counts the pairs that needed it.
+    """
+    c = context(spark, d)
+    real = _rtt_estimates(c).select("src", "dst", "real_ms")
+    full, base = (c.round_trips(p).select("src", "dst", F.col("fwd_ms").alias(f"{p}_fwd"), F.col("back_ms").alias(f"{p}_back")) for p in ("full", "base"))
+    met = real.join(full, ["src", "dst"], "left").join(base, ["src", "dst"], "left")
+    met = met.withColumns({"filled_ms": F.coalesce("full_fwd", "base_fwd") + F.coalesce("full_back", "base_back"), "base_ms": F.col("base_fwd") + F.col("base_back")})
+    needed = F.col("full_fwd").isNull() | F.col("full_back").isNull()
+    one = met.select("real_ms", F.explode(F.array(*[F.struct(F.lit(n).alias("technique"), F.col(v).alias("estimate"), w.alias("filled")) for n, v, w in (("full or base", "filled_ms", needed), ("base", "base_ms", F.lit(False)))])).alias("t")).select("real_ms", "t.*")
+    counts = one.groupBy("technique").agg(F.count_if("filled").alias("filled"))
+    return M.error_quantiles(one, "estimate", "real_ms", ("technique",), 20.0).join(counts, "technique")
