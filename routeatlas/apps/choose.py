@@ -88,6 +88,17 @@ def detour_random(vias: DataFrame, n: int, seed: int = 9) -> DataFrame:
     return vias.where("via <> src and via <> dst").withColumn("k", F.row_number().over(w)).where(F.col("k") <= n).select("src", "dst", "k", "via")
 
 
+def detour_tries(cases: DataFrame, vias: DataFrame, lost: DataFrame) -> DataFrame:
+    """(src, dst, round, via, works): every via of every failure case; a case without any keeps one row of null via that doesn't work.
+
+    cases, lost: (src, dst, round) of the failures to get around and of all failures; vias: (src, dst, via).
+    """
+    one = lost.select("src", F.col("dst").alias("via"), "round", F.lit(True).alias("b1"))
+    two = lost.select(F.col("src").alias("via"), "dst", "round", F.lit(True).alias("b2"))
+    tries = cases.join(vias, ["src", "dst"], "left").join(one, ["src", "via", "round"], "left").join(two, ["via", "dst", "round"], "left")
+    return tries.select("src", "dst", "round", "via", (F.col("via").isNotNull() & F.col("b1").isNull() & F.col("b2").isNull()).alias("works"))
+
+
 def recover(ranks: DataFrame, up: DataFrame, n: int, total: DataFrame | None = None) -> DataFrame:
     """(k, cases, unreachable): share of failure cases that none of the first k vias gets around.
 

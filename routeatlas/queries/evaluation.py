@@ -422,17 +422,19 @@ def relay_baselines(spark, d):
 
 
 def _detours(c, n: int = 5) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(ranked, random, failure cases): 35 sources, all vias of 20 hosts, outages of links by quarter-hour from the error events."""
+    """(ranked, random, failure cases): 35 sources to every cluster by way of the other 34, outages of links by quarter-hour from the error events.
+
+    Vias are ranked by predictions alone; random vias and the tries come from the true legs, so a case counts whether or not anything is predicted for it.
+    """
     if "detours" not in c._pred:
         spark, d = c.spark, c.sf_dir
         srcs = c.pairs.where("use = 'validate'").select("src").distinct().orderBy("src").limit(35)
-        dst = _hosts(c, 60, 41).select(F.col("host").alias("dst"))
-        via = written(_hosts(c, 20, 42).select(F.col("host").alias("via")))
-        pairs = written(srcs.crossJoin(F.broadcast(dst)).where("src <> dst"))
-        legs = pairs.unionByName(srcs.crossJoin(F.broadcast(via)).select("src", F.col("via").alias("dst"))).unionByName(via.crossJoin(F.broadcast(dst)).select(F.col("via").alias("src"), "dst")).where("src <> dst").distinct()
-        legs = written(legs)
-        said = written(predict.route(c.atlas, legs, PRESETS["full"]).select("src", "dst", "path", "as_path").where("path is not null"))
-        real = written(planted.truth(spark, c.world, legs).select("src", "dst", "path").where("path is not null"))
+        srcs = written(srcs)
+        via = srcs.withColumnRenamed("src", "via")
+        # every leg, from a source to a via or from a via to a destination, is itself one of the pairs
+        pairs = written(srcs.crossJoin(F.broadcast(c.clusters.select(F.col("cluster").alias("dst")))).where("src <> dst"))
+        said = written(predict.route(c.atlas, pairs, PRESETS["full"]).select("src", "dst", "path", "as_path").where("path is not null"))
+        real = written(planted.truth(spark, c.world, pairs).select("src", "dst", "path").where("path is not null"))
 
         def vias(t: DataFrame, *cols: str) -> DataFrame:
             one = t.select("src", F.col("dst").alias("via"), *[F.col(x).alias(f"{x}1") for x in cols]).join(F.broadcast(via), "via", "left_semi")
@@ -440,8 +442,9 @@ def _detours(c, n: int = 5) -> tuple[DataFrame, DataFrame, DataFrame]:
             return pairs.join(one, "src").where("via <> dst and via <> src").join(two, ["via", "dst"]).select("src", "dst", "via", *[F.concat(f"{x}1", F.slice(f"{x}2", 2, 1000)).alias(x) for x in cols])
 
         said_vias = written(vias(said, "path", "as_path"))
-        ranked = written(choose.detour_rank(said.join(pairs, ["src", "dst"], "left_semi"), said_vias, n))
-        rand = written(choose.detour_random(said_vias.select("src", "dst", "via"), n))
+        ranked = written(choose.detour_rank(said, said_vias, n))
+        real_vias = written(vias(real))
+        rand = written(choose.detour_random(real_vias, n))
         ln = planted.links(spark, d).where("u < v").select("u", "v", "as_u", "as_v")
         ln = ln.withColumn("r", F.row_number().over(W.orderBy("u", "v")) - 1)
         count = ln.agg(F.count(F.lit(1)).alias("n"))
@@ -453,17 +456,12 @@ def _detours(c, n: int = 5) -> tuple[DataFrame, DataFrame, DataFrame]:
             hop = t.select(*keys, F.explode(F.zip_with(F.slice("path", 1, F.greatest(F.size("path") - 1, F.lit(0))), F.slice("path", 2, F.greatest(F.size("path") - 1, F.lit(0))), lambda a, b: F.struct(a.alias("u"), b.alias("v")))).alias("s")).select(*keys, "s.u", "s.v")
             return hop.join(down, ["u", "v"]).select(*keys, "round").distinct()
 
-        lost = written(broken(real.join(pairs, ["src", "dst"], "left_semi"), ["src", "dst"]))
+        lost = written(broken(real, ["src", "dst"]))
         total = srcs.count()
         share = lost.groupBy("dst", "round").agg(F.count(F.lit(1)).alias("k")).where((F.col("k") >= 0.1 * total) & (F.col("k") <= 0.9 * total))
         cases = written(lost.join(share.select("dst", "round"), ["dst", "round"], "left_semi"))
-        bad_leg = written(broken(real, ["src", "dst"]).withColumn("bad", F.lit(True)))
-        tries = cases.join(said_vias.select("src", "dst", "via"), ["src", "dst"])
-        one = bad_leg.select("src", F.col("dst").alias("via"), "round", F.col("bad").alias("b1"))
-        two = bad_leg.select(F.col("src").alias("via"), "dst", "round", F.col("bad").alias("b2"))
-        up = tries.join(one, ["src", "via", "round"], "left").join(two, ["via", "dst", "round"], "left").select("src", "dst", "round", "via", (F.col("b1").isNull() & F.col("b2").isNull()).alias("works"))
         c._pred["detours"] = ranked
-        c._pred["detours_random"], c._pred["detours_up"] = rand, written(up)
+        c._pred["detours_random"], c._pred["detours_up"] = rand, written(choose.detour_tries(cases, real_vias, lost))
     return c._pred["detours"], c._pred["detours_random"], c._pred["detours_up"]
 
 
