@@ -47,10 +47,8 @@ def base_labels(spark, d):
 
 @query("base_labels_relational")
 def base_labels_relational(spark, d):
-    """The same labels by rounds of joins, for the destinations in tier-1 ASes."""
-    data, dsts, ln = _base(spark, d)
-    edges = written(expand.up_down(ln, data.relationships, BASE, data.late))
-    return relational.solve(edges, dsts.where("das < 6"), BASE, data).select("dst", "node", "cls", "hops", "exit_us", "pending", "latency_us", "next_as")
+    """The same labels by rounds of joins, for every destination."""
+    return _labels(spark, d, BASE, relational).select("dst", "node", "cls", "hops", "exit_us", "pending", "latency_us", "next_as")
 
 
 @query("late_exit_labels")

@@ -110,3 +110,11 @@ def test_ablation_order(spark, tiny):
     c = context(spark, tiny)
     rate = {p: accuracy(c.predicted(p), c.truth).first()["exact"] for p in PRESETS}
     assert rate["base"] < rate["triples"] < rate["full"]
+
+
+def test_relational_labels_cover_every_destination(spark, tiny):
+    from routeatlas.catalogue import QUERIES
+    from routeatlas.functions.lineage import written
+
+    one, two = (written(QUERIES[q](spark, tiny)) for q in ("base_labels_relational", "base_labels_w3"))
+    assert one.count() == two.count() > 0 and one.exceptAll(two).isEmpty()
