@@ -39,25 +39,25 @@ def prune(cands: DataFrame, k: int, keys: tuple[str, ...] = ("client",)) -> Data
 def relay_candidates(calls: DataFrame, hosts: DataFrame, legs: DataFrame) -> DataFrame:
     """(call_id, src, dst, relay, loss, latency_ms): both legs of every relay but the ends. legs: (src, dst, latency_ms, loss).
 
-    Hosts that may relay are few (a hundred or so), so the pairing is bounded by calls x hosts and joins on leg keys.
+    A leg without a route has null latency; then loss and latency_ms are null too. Hosts that may relay are few (a hundred or so), so the pairing is bounded by calls x hosts and joins on leg keys.
     """
     one = legs.select("src", F.col("dst").alias("relay"), F.col("latency_ms").alias("l1"), F.col("loss").alias("p1"))
     two = legs.select(F.col("src").alias("relay"), "dst", F.col("latency_ms").alias("l2"), F.col("loss").alias("p2"))
     may = F.broadcast(hosts.select(F.col("host").alias("relay")))
     met = calls.join(one.join(may, "relay"), "src").where("relay <> dst and relay <> src").join(two, ["relay", "dst"])
-    return met.select("call_id", "src", "dst", "relay", any_loss(F.col("p1"), F.col("p2")).alias("loss"), (F.col("l1") + F.col("l2")).alias("latency_ms"), "l1", "l2")
+    return met.select("call_id", "src", "dst", "relay", F.when(F.col("l1").isNotNull() & F.col("l2").isNotNull(), any_loss(F.col("p1"), F.col("p2"))).alias("loss"), (F.col("l1") + F.col("l2")).alias("latency_ms"), "l1", "l2")
 
 
 def relay_two_stage(cands: DataFrame, k: int = 10) -> DataFrame:
-    """Of the k relays of least loss the one of least latency; fewer than k: of all."""
-    first = cands.withColumn("r", F.row_number().over(W.partitionBy("call_id").orderBy("loss", "latency_ms", "relay"))).where(F.col("r") <= k)
-    return first.groupBy("call_id").agg(F.min(F.struct("latency_ms", "relay")).alias("m")).select("call_id", F.col("m.relay").alias("relay"))
+    """Of the k relays of least loss the one of least latency; fewer than k: of all. Relays without a prediction come after all others in both."""
+    first = cands.withColumn("r", F.row_number().over(W.partitionBy("call_id").orderBy(F.col("loss").asc_nulls_last(), F.col("latency_ms").asc_nulls_last(), "relay"))).where(F.col("r") <= k)
+    return first.groupBy("call_id").agg(F.min(F.struct(F.col("latency_ms").isNull().alias("none"), "latency_ms", "relay")).alias("m")).select("call_id", F.col("m.relay").alias("relay"))
 
 
 def relay_by(cands: DataFrame, by: str, seed: int = 5) -> DataFrame:
-    """Simple relay rules: near_src, near_dst, random, best (the least of loss)."""
+    """Simple relay rules: near_src, near_dst, random, best (the least of loss). Nulls come last."""
     c = {"near_src": F.col("l1"), "near_dst": F.col("l2"), "random": mixed(F.col("call_id") % 65536 * 32749 % 2147483647 + F.col("relay"), seed), "best": F.col("loss")}[by]
-    return cands.groupBy("call_id").agg(F.min(F.struct(c.alias("c"), "relay")).alias("m")).select("call_id", F.col("m.relay").alias("relay"))
+    return cands.groupBy("call_id").agg(F.min(F.struct(c.isNull().alias("none"), c.alias("c"), "relay")).alias("m")).select("call_id", F.col("m.relay").alias("relay"))
 
 
 def detour_rank(direct: DataFrame, vias: DataFrame, n: int, ends: bool = False) -> DataFrame:

@@ -12,7 +12,7 @@ from routeatlas.metrics import paths as M
 from routeatlas.operators import asgraph
 from routeatlas.operators.traces import outliers
 from routeatlas.queries.builders import planted_relations
-from routeatlas.queries.evaluation import _coordinates, _detours, _rtt_estimates, _stacked
+from routeatlas.queries.evaluation import _coordinates, _detours, _relays, _rtt_estimates, _stacked
 from routeatlas.queries.registry import query
 
 
@@ -36,6 +36,18 @@ def coordinates_by_prefix(spark, d):
     return M.error_quantiles(own.unionByName(via), "est_ms", "real_ms", ("how",), 20.0)
 
 
+@query("relay_unpredicted")
+def relay_unpredicted(spark, d):
+    """How many candidates and calls of the relay queries lack predictions: candidates, calls without any predicted, with fewer than ten, and choices without one."""
+    r = _relays(context(spark, d)).withColumn("none", F.col("latency_ms").isNull())
+    chosen = choose.relay_two_stage(r).join(r, ["call_id", "relay"]).select("call_id", F.col("none").alias("chosen_none"))
+    per = r.groupBy("call_id").agg(F.count(F.lit(1)).alias("n"), F.count_if("none").alias("without")).join(chosen, "call_id", "left")
+    return per.agg(
+        F.count(F.lit(1)).alias("calls"), F.sum("n").alias("candidates"), F.sum("without").alias("candidates_without"), F.count_if(F.col("without") == F.col("n")).alias("calls_without_any"),
+        F.count_if(F.col("n") - F.col("without") < 10).alias("calls_below_ten"), F.count_if("chosen_none").alias("chosen_without"),
+    )
+
+
 @query("detour_nearest_entry")
 def detour_nearest_entry(spark, d):
     """Share of failure cases left by the one via whose first leg is quickest, beside the first disjoint via."""

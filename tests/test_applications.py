@@ -35,3 +35,19 @@ def test_detours_ask_every_cluster_by_way_of_every_other_source(spark, tiny, mon
     for got in (ranked, rand):
         assert {r[0] for r in got.select("via").distinct().collect()} <= set(range(35))
         assert got.count() == 5 * len(ends)
+
+
+LEG = "src int, dst int, latency_ms double, loss double"
+
+
+def test_relays_without_a_prediction_come_last(spark):
+    calls = spark.createDataFrame([(0, 1, 2), (1, 2, 1)], "call_id int, src int, dst int")
+    hosts = spark.createDataFrame([(h,) for h in (1, 2, 3, 4, 5)], "host int")
+    legs = [(1, 3, None, None), (3, 2, 1.0, 0.0), (1, 4, 50.0, 0.1), (4, 2, 50.0, 0.0), (1, 5, 20.0, 0.2), (5, 2, 20.0, None), (2, 3, None, None), (3, 1, None, None), (2, 4, 1.0, 0.0), (4, 1, None, None)]
+    cands = choose.relay_candidates(calls, hosts, spark.createDataFrame(legs, LEG))
+    got = {(r["call_id"], r["relay"]): (r["loss"], r["latency_ms"]) for r in cands.collect()}
+    assert got[0, 3] == (None, None) and got[1, 4] == (None, None) and got[0, 5][0] is not None
+    pick = lambda df, i=0: {r["call_id"]: r["relay"] for r in df.collect()}[i]
+    assert pick(choose.relay_two_stage(cands)) == 5 and pick(choose.relay_two_stage(cands, 1)) == 4
+    assert pick(choose.relay_by(cands, "near_src")) == 5 and pick(choose.relay_by(cands, "best")) == 4
+    assert pick(choose.relay_two_stage(cands), 1) == 3  # none is predicted: the least id
