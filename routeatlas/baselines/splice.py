@@ -1,8 +1,8 @@
 """Path splicing: the start of a path out of the source joined to the end of a path into the destination.
 
 Both sides are reduced before they meet. A splice's AS length and latency are sums over the two halves, so
-for each (source, cluster) and (destination, cluster) the best half is enough (per AS beside the joint in the improved
-form); what meets is clusters, not hops times hops.
+for each (source, cluster) and (destination, cluster) the best half is enough (in the improved form per AS beside the
+joint and, as preferences look at it, per first AS beyond the source's); what meets is clusters, not hops times hops.
 """
 
 from __future__ import annotations
@@ -34,7 +34,13 @@ def predict(pairs: DataFrame, out_hops: DataFrame, in_hops: DataFrame, triples:
     """
     side_out = ["src", "cluster", "asn"] + (["prev_as"] if triples is not None else [])
     side_in = ["dst", "cluster"] + (["next_as"] if triples is not None else [])
-    out = _indexed(out_hops).groupBy(*side_out).agg(F.min(F.struct("n_out", "ms_out", "pos", "trace_id")).alias("o"))
+    out = _indexed(out_hops)
+    if prefs is not None:
+        first = out_hops.join(out_hops.groupBy("trace_id").agg(F.min_by("asn", "pos").alias("home")), "trace_id").where("asn <> home")
+        first = first.groupBy("trace_id").agg(F.min_by("asn", "pos").alias("first_as"), F.first("home").alias("home"))
+        out = out.join(first, "trace_id", "left")
+        side_out += ["home", "first_as"]
+    out = out.groupBy(*side_out).agg(F.min(F.struct("n_out", "ms_out", "pos", "trace_id")).alias("o"))
     into = _indexed(in_hops).groupBy(*side_in).agg(F.min(F.struct("n_in", "ms_in", "pos", "trace_id")).alias("i"))
     met = pairs.select("src", "dst").distinct().join(out, "src").join(into, ["dst", "cluster"])
     if triples is not None:
@@ -43,9 +49,6 @@ def predict(pairs: DataFrame, out_hops: DataFrame, in_hops: DataFrame, triples:
     met = met.withColumn("n_as", F.col("o.n_out") + F.col("i.n_in") - 1).withColumn("latency_ms", F.greatest(F.col("o.ms_out"), F.lit(0.0)) + F.greatest(F.col("i.ms_in"), F.lit(0.0)))
     met = met.withColumn("score", F.lit(0))
     if prefs is not None:
-        first = out_hops.join(out_hops.groupBy("trace_id").agg(F.min_by("asn", "pos").alias("home")), "trace_id").where("asn <> home")
-        first = first.groupBy("trace_id").agg(F.min_by("asn", "pos").alias("first_as"), F.first("home").alias("home"))
-        met = met.withColumn("trace_id", F.col("o.trace_id")).join(first, "trace_id", "left").drop("trace_id")
         opts = met.select("src", "dst", "n_as", "home", "first_as").distinct()
         other = opts.withColumnRenamed("first_as", "other")
         p = prefs.select(F.col("a1").alias("home"), F.col("better"), F.col("worse"))
