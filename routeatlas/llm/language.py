@@ -10,8 +10,8 @@ once into a table; the tree becomes an automaton, and a text is scored by a few
 for all its positions at once. Whole texts are scored.
 
 The training sample is bounded: `rows_per_language` rows of each language by a hash of the id, among texts of
-1 to `most_chars` code points; `most_contexts` bounds the shared tree (rarest contexts go first, in whole
-count levels, so the tree stays closed) and with it what is sent to the executors.
+1 to `most_chars` code points; `most_contexts` bounds what each language gives to the shared tree (its
+own rarest contexts go first, in whole count levels, so the tree stays closed) and with it what is sent to the executors.
 
 Defined results: null texts and texts without a letter are 'und' with score 0; ties go to the first
 language in sorted order; nothing to learn from: all 'und'; an empty table gives no rows.
@@ -120,10 +120,12 @@ def train(samples: dict[str, list[str]], order: int = ORDER, most_contexts: int
     symbols = len(seen) + 1
     if not languages:
         return ContextTrees((), alphabet, np.zeros(symbols, np.int32), np.zeros((symbols, 0), np.float32), symbols, order)
-    # contexts of every length; a context's own prefix and suffix occur at least as often, so a count level is a closed set
-    keys, counts = np.unique(np.concatenate([_grams(d, k) for d in joined for k in range(1, order + 1)]), return_counts=True)
-    level = np.sort(counts)[::-1][most_contexts] + 1 if len(counts) > most_contexts else 1
-    kept = keys[counts >= level]
+    # contexts of every length; a context's own prefix and suffix occur at least as often in its language, so a count level is a closed set
+    kept = np.zeros(0, np.uint64)
+    for data in joined:
+        keys, counts = np.unique(np.concatenate([_grams(data, k) for k in range(1, order + 1)]), return_counts=True)
+        level = np.sort(counts)[::-1][most_contexts] + 1 if len(counts) > most_contexts else 1
+        kept = np.union1d(kept, keys[counts >= level])
     states = np.concatenate([np.ones(1, np.uint64), kept])  # the root is 1; sorted, so shorter contexts come first
     length = np.zeros(len(states), np.int64)
     for k in range(1, order + 1):

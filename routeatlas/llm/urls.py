@@ -2,9 +2,10 @@
 
 Two variable-order Markov models, one of accepted and one of rejected URLs, are counted over all URLs that a
 rule decides. The probability of a character is interpolated from the empty context up to `order`
-characters with Witten-Bell weights (a context's distinct followers say how much goes to the shorter one). Contexts
-are hashed into a fixed table, 2^`bits` per order, so the models' size is a constant. A URL's score is the
-log-likelihood difference divided by its length, set against a logistic curve fitted on a fifth of the
+bytes with Witten-Bell weights (a context's distinct followers say how much goes to the shorter one). Counts are
+exact: a cell is a class, a context and the byte after it, over all 256 bytes, with begin and end marks outside them; the
+models hold the cells that occur, so their size follows the distinct contexts. A URL's score is the
+log-likelihood difference divided by its length in bytes, set against a logistic curve fitted on a fifth of the
 ruled URLs that the counts leave out, with both classes weighted alike.
 
 Defined results: a null URL or one without '://' has empty host and path, matches no rule and is judged on
@@ -24,9 +25,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from routeatlas.llm.quality import _logistic
-from routeatlas.llm.words import mix
 
-ORDER, BITS, SYMBOLS = 4, 12, 128
+ORDER = 4
+#: Marks before and after each URL, beyond the 256 bytes; a symbol has SYMBOL_BITS; what may follow a context is a byte or the end.
+BEGIN, END, SYMBOL_BITS, FOLLOWERS = 256, 257, 9, 257
+#: A context's id is its class, its order and its symbols; a cell's id is that of its context, then its symbol.
+ORDER_AT, CLASS_AT = ORDER * SYMBOL_BITS, ORDER * SYMBOL_BITS + 3
 BINS, SPAN = 400, 4.0
 
 # The rules (host, path, verdict).
@@ -58,45 +62,70 @@ def rule_of(host: Column, path: Column, rules: tuple = RULES) -> tuple[Column, C
 
 
 def _symbols(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
-    """All URLs joined, `ORDER` begin marks (1) before and one end mark (2) after each; row ends."""
-    raw = [b"\x01" * ORDER + (t or "").encode("utf-8", "replace") + b"\x02" for t in texts]
-    return np.minimum(np.frombuffer(b"".join(raw), np.uint8), SYMBOLS - 1).astype(np.int64), np.cumsum([len(r) for r in raw])
+    """All URLs' bytes joined, `ORDER` begin marks before and one end mark after each; row ends."""
+    raw = [b"\0" * ORDER + (t or "").encode("utf-8", "replace") + b"\0" for t in texts]
+    s, ends = np.frombuffer(b"".join(raw), np.uint8).astype(np.int64), np.cumsum([len(r) for r in raw], dtype=np.int64)
+    begins = np.concatenate([[0], ends[:-1]]).astype(np.int64)
+    s[(begins[:, None] + np.arange(ORDER)).ravel()] = BEGIN
+    s[ends - 1] = END
+    return s, ends
 
 
-def _contexts(s: np.ndarray, order: int) -> np.ndarray:
-    """(order + 1, positions): the table row of the last 0..order characters before each position."""
-    out = np.zeros((order + 1, len(s)), np.int64)
-    key = np.zeros(len(s), np.uint64)
-    for k in range(1, order + 1):
-        shifted = np.concatenate([np.ones(min(k, len(s)), np.int64), s[:-k]])[: len(s)]
-        key = key * np.uint64(SYMBOLS) + shifted.astype(np.uint64) + np.uint64(1)
-        out[k] = (mix(key ^ np.uint64(k << 56)) >> np.uint64(64 - BITS)).astype(np.int64)
-    return out
+def _grams(s: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where a byte or an end mark stands, and the `ORDER` symbols before it (the nearest in the lowest bits)."""
+    live = np.flatnonzero(s != BEGIN)
+    last = np.zeros(len(live), np.int64)
+    for k in range(ORDER, 0, -1):
+        last = (last << SYMBOL_BITS) | s[live - k]
+    return live, last
+
+
+def _contexts(last: np.ndarray, k: int, accepted: int) -> np.ndarray:
+    """Ids of the contexts of the nearest k symbols in a class."""
+    return (last & ((1 << k * SYMBOL_BITS) - 1)) | (k << ORDER_AT) | (accepted << CLASS_AT)
+
+
+def _found(ids: np.ndarray, values: np.ndarray, asked: np.ndarray) -> np.ndarray:
+    """values of the asked ids, 0 where an id isn't there; ids ascend."""
+    at = np.minimum(np.searchsorted(ids, asked), len(ids) - 1)
+    return np.where(ids[at] == asked, values[at], 0)
+
+
+class Counts:
+    """Exact counts of cells, and of their contexts the totals and the distinct followers."""
+
+    def __init__(self, cells: np.ndarray, n: np.ndarray):
+        by = np.argsort(cells)
+        self.cells, self.n = cells[by], n[by]
+        self.contexts, first = np.unique(self.cells >> SYMBOL_BITS, return_index=True)
+        self.totals, self.kinds = np.add.reduceat(self.n, first), np.diff(np.append(first, len(self.cells)))
+
+    def logs(self, last: np.ndarray, symbol: np.ndarray, accepted: int) -> np.ndarray:
+        """Log-probability in a class of each symbol after the symbols in `last`."""
+        p = np.full(len(symbol), 1 / FOLLOWERS)
+        for k in range(ORDER + 1):
+            ctx = _contexts(last, k, accepted)
+            n, q = _found(self.contexts, self.totals, ctx), _found(self.contexts, self.kinds, ctx)
+            p = np.where(n > 0, (_found(self.cells, self.n, (ctx << SYMBOL_BITS) | symbol) + q * p) / np.maximum(n + q, 1), p)
+        return np.log(p)
 
 
 @dataclass(frozen=True)
 class UrlModels:
-    counts: np.ndarray | None  # (class, order, context, symbol); class 1: accepted
+    counts: Counts | None
     slope: float = 0.0
     offset: float = 0.0
 
     def differences(self, texts: list[str | None]) -> np.ndarray:
-        """Log-likelihood accepted minus rejected, per character (end mark included)."""
+        """Log-likelihood accepted minus rejected, per byte (end mark included)."""
         if self.counts is None or not len(texts):
             return np.zeros(len(texts))
         s, ends = _symbols(texts)
-        ctx = _contexts(s, ORDER)
-        log = np.zeros((2, len(s)))
-        for c in (0, 1):
-            p = np.full(len(s), 1 / SYMBOLS)
-            for k in range(ORDER + 1):
-                table = self.counts[c, k]
-                total, kinds = table.sum(axis=1), (table > 0).sum(axis=1)
-                n, q = total[ctx[k]], kinds[ctx[k]]
-                p = np.where(n > 0, (table[ctx[k], s] + q * p) / np.maximum(n + q, 1), p)
-            log[c] = np.log(p)
-        ratio = log[1] - log[0]
-        ratio[s == 1] = 0
+        live, last = _grams(s)
+        gram, of = np.unique((last << SYMBOL_BITS) | s[live], return_inverse=True)
+        last, symbol = gram >> SYMBOL_BITS, gram & ((1 << SYMBOL_BITS) - 1)
+        ratio = np.zeros(len(s))
+        ratio[live] = (self.counts.logs(last, symbol, 1) - self.counts.logs(last, symbol, 0))[of]
         sums = np.concatenate([[0], np.cumsum(ratio)])
         begins = np.concatenate([[0], ends[:-1]])
         chars = np.maximum(ends - begins - ORDER, 1)
@@ -118,17 +147,16 @@ def fit(ruled: DataFrame) -> UrlModels:
                 own = [t for t, v in zip(texts, y, strict=True) if v == c]
                 if own:
                     s, _ = _symbols(own)
-                    ctx, live = _contexts(s, ORDER), s != 1
-                    cells = np.concatenate([((c * (ORDER + 1) + k << BITS) + ctx[k][live]) * SYMBOLS + s[live] for k in range(ORDER + 1)])
+                    live, last = _grams(s)
+                    cells = np.concatenate([(_contexts(last, k, c) << SYMBOL_BITS) | s[live] for k in range(ORDER + 1)])
                     cell, n = np.unique(cells, return_counts=True)
                     yield pa.RecordBatch.from_arrays([pa.array(cell), pa.array(n.astype(np.int64))], ["cell", "n"])
 
     counted = ruled.where(~fifth).mapInArrow(count, "cell bigint, n bigint").groupBy("cell").agg(F.sum("n").alias("n")).toPandas()
-    counts = np.zeros(2 * (ORDER + 1) << BITS << 7, np.float32)
-    counts[counted["cell"].to_numpy(np.int64)] = counted["n"].to_numpy(np.float32)
-    counts = counts.reshape(2, ORDER + 1, 1 << BITS, SYMBOLS)
-    if not counts[0].any() or not counts[1].any():
+    cells = counted["cell"].to_numpy(np.int64)
+    if len(set((cells >> SYMBOL_BITS + CLASS_AT).tolist())) < 2:
         return UrlModels(None)
+    counts = Counts(cells, counted["n"].to_numpy(np.int64))
     bare = UrlModels(counts)
     held = ruled.where(fifth).select("accepted", difference(bare, F.col("url")).alias("x"))
     bins = held.groupBy("accepted", F.floor((F.greatest(F.least("x", F.lit(SPAN)), F.lit(-SPAN)) + SPAN) * BINS / (2 * SPAN)).alias("bin")).count().collect()
