@@ -5,7 +5,7 @@ paragraphs that ends with one whose node starts with the digit 0 (so boundaries
 none but its own) and its node is the SHA-256 of its paragraphs' nodes; the root is that of the
 sections' nodes. Equal roots mean equal texts; unequal roots are followed down the differing branches
 (`differing`). Below the paragraphs, runs of up to four words from a sentence's start are phrases with 32-bit hashes:
-they say how much of a changed paragraph is left.
+they say how much of a changed paragraph is left. A run of more than 64 characters without a blank is cut into words of 64.
 
 The fingerprint is text: the root, a colon, then eight hex digits for each phrase in order. The likeness
 of two fingerprints is 1 for equal roots, else twice the phrases in common over the phrases of both (as sets),
@@ -48,9 +48,9 @@ def root(sections: Column) -> Column:
 
 
 def phrases(text: Column) -> Column:
-    """32-bit hashes of runs of up to four words, restarted at each sentence."""
+    """32-bit hashes of runs of up to four words of at most 64 characters, restarted at each sentence."""
     sentences = F.split(text, r"(?<=[.!?])\s|\n", -1)
-    runs = F.flatten(F.transform(sentences, lambda s: F.regexp_extract_all(s, F.lit(r"\S+(?:\s+\S+){0,3}"), F.lit(0))))
+    runs = F.flatten(F.transform(sentences, lambda s: F.regexp_extract_all(s, F.lit(r"\S{1,64}(?:\s+\S{1,64}){0,3}"), F.lit(0))))
     return F.transform(runs, lambda r: F.xxhash64(r).bitwiseAND(F.lit(0xFFFFFFFF)))
 
 
@@ -78,16 +78,37 @@ def trees(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
     return rows.select("doc_id", F.inline(F.concat(top, sect, para)))
 
 
+def _unpaired(mine: DataFrame, theirs: DataFrame) -> DataFrame:
+    """Rows of mine (nodes of one level) that have no partner in theirs, or one at another rank among the partners.
+
+    The n-th occurrence of a node in a document is the partner of the n-th there.
+    """
+    nth = F.row_number().over(W.partitionBy("doc_id", "node").orderBy("at")).alias("nth")
+    m = mine.select("*", nth).alias("m")
+    t = theirs.select(F.col("doc_id").alias("d2"), F.col("node").alias("n2"), F.col("at").alias("at2"), nth.alias("nth2")).alias("t")
+    met = m.join(t, F.col("doc_id").eqNullSafe(F.col("d2")) & (F.col("node") == F.col("n2")) & (F.col("nth") == F.col("nth2")), "left")
+    rank = lambda by: F.row_number().over(W.partitionBy("doc_id", F.col("at2").isNull()).orderBy(by))
+    met = met.withColumns({"r1": rank("at"), "r2": rank("at2")})
+    return met.where("at2 is null or r1 <> r2").select(*mine.columns)
+
+
 def differing(a: DataFrame, b: DataFrame) -> DataFrame:
-    """Where two versions of the same documents differ: the paragraphs (as `trees` rows of a) that b has in no equal branch.
+    """Where two versions of the same documents differ: the paragraphs (as `trees` rows of a) that b lacks or has in another order.
 
-    Equal roots, then equal sections are left out before paragraphs are looked at.
+    Equal roots are left out, then sections in the same order on both sides, then such paragraphs of the others. Repeats
+    count: of one paragraph more on a's side the last is a row. A moved paragraph and those it passed are rows. Unequal
+    roots give a row in at least one direction. A null doc_id is an id like others; each id is one document of a version.
     """
-    top = a.where("level = 'root'").join(b.where("level = 'root'").select("doc_id", F.col("node").alias("n2")), "doc_id", "left").where(~F.col("node").eqNullSafe(F.col("n2"))).select("doc_id")
-    mine, theirs = a.join(top, "doc_id", "left_semi"), b.join(top, "doc_id", "left_semi")
-    sections = mine.where("level = 'section'").join(theirs.where("level = 'section'").select("doc_id", "node"), ["doc_id", "node"], "left_anti").select("doc_id", F.col("lo").alias("s"), F.col("hi").alias("t"))
-    open_rows = mine.where("level = 'paragraph'").join(sections, "doc_id").where("at between s and t").drop("s", "t")
-    return open_rows.join(theirs.where("level = 'paragraph'").select("doc_id", "node"), ["doc_id", "node"], "left_anti").select("doc_id", "at", "node")
+    tops = [x.where("level = 'root'").select(F.col("doc_id").alias("d"), F.col("node").alias("n")) for x in (a, b)]
+    same = tops[0].join(tops[1].withColumnsRenamed({"d": "d2", "n": "n2"}), F.col("d").eqNullSafe(F.col("d2")) & (F.col("n") == F.col("n2"))).select("d")
+    mine, theirs = (x.join(same, F.col("doc_id").eqNullSafe(F.col("d")), "left_anti") for x in (a, b))
+    level = lambda x, name: x.where(F.col("level") == name)
+
+    def within(x: DataFrame, other: DataFrame) -> DataFrame:
+        runs = _unpaired(level(x, "section"), level(other, "section")).select(F.col("doc_id").alias("d"), F.col("lo").alias("s"), F.col("hi").alias("t"))
+        return level(x, "paragraph").join(runs, F.col("doc_id").eqNullSafe(F.col("d")) & F.col("at").between(F.col("s"), F.col("t")), "left_semi")
+
+    return _unpaired(within(mine, theirs), within(theirs, mine)).select("doc_id", "at", "node")
 
 
 def with_next(docs: DataFrame, extra: list[str], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
