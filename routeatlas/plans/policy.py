@@ -16,15 +16,12 @@ class Policy:
     one label for each next AS, so a check further back can't be masked by the best one).
     """
 
-    exit: str = "early"
     late_exit: bool = True
     export: str = "triples"
     triple_min_degree: int = 5
     prefer: str = "observed"
-    pref_ratio: float = 3.0
     planes: bool = True
     directed: bool = True
-    from_src_scope: str = "own"
     providers: str = "prefix"
     label_key: str = "node"
     siblings: str = "both"
