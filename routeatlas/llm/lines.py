@@ -39,10 +39,23 @@ def line_key(line: Column) -> Column:
 
 
 def _lines(docs: DataFrame, id_col: str, text_col: str, min_chars: int) -> DataFrame:
-    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    named = docs.select(F.xxhash64(F.col(id_col), F.xxhash64(text)).alias("d"), F.xxhash64(text, F.lit(3), F.col(id_col)).alias("e"), F.posexplode(F.split(text, "\n", -1)).alias("pos", "line"))
+    d, e = document_keys(id_col, text_col)
+    lines = F.split(F.coalesce(F.col(text_col).cast("string"), F.lit("")), "\n", -1)
+    named = docs.select(d.alias("d"), e.alias("e"), F.posexplode(lines).alias("pos", "line"))
     keyed = named.withColumn("key", line_key(F.col("line"))).where(F.length("key") >= min_chars)
-    return keyed.select(F.xxhash64("key").alias("h"), F.xxhash64("key", F.lit(7)).alias("g"), "d", "e", "pos")
+    h, g = two_hashes("key")
+    return keyed.select(h.alias("h"), g.alias("g"), "d", "e", "pos")
+
+
+def two_hashes(*values: str | Column) -> tuple[Column, Column]:
+    """Two 64-bit hashes that don't follow from each other: a seed hashed first changes the state that the values meet."""
+    return F.xxhash64(*values), F.xxhash64(F.lit(7), *values)
+
+
+def document_keys(id_col: str, text_col: str) -> tuple[Column, Column]:
+    """128 bits of (id, text)."""
+    one, two = two_hashes(F.coalesce(F.col(text_col).cast("string"), F.lit("")))
+    return F.xxhash64(F.col(id_col), one), F.xxhash64(F.lit(7), F.col(id_col), two)
 
 
 class _Run:
@@ -188,11 +201,6 @@ def keep_bitmaps(docs: DataFrame, min_docs: int = 10, min_chars: int = 1, mode:
     return gone.select("d", "e", packed("gone").alias("bitmap"))
 
 
-def document_keys(id_col: str, text_col: str) -> tuple[Column, Column]:
-    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    return F.xxhash64(F.col(id_col), F.xxhash64(text)), F.xxhash64(text, F.lit(3), F.col(id_col))
-
-
 def unpacked(bitmap: bytes | None, n: int) -> np.ndarray:
     """The keep flags of n lines."""
     keep = np.ones(n, bool)
