@@ -3,7 +3,7 @@
 1. Every whole text becomes its set of k-word shingles (64-bit hashes) and a signature
    of `coords` coordinates, each made of `WIDTH` minima: two sets of similarity s agree on one with
    chance s**WIDTH, so unrelated texts that share common word pairs hardly ever meet, however
-   many there are. Texts with equal sets are one class; only classes go on.
+   many there are. Texts with equal sets are one class, numbered when the classes are written; only classes go on.
 2. Each class is posted under its (coordinate, value) pairs. A pair held by one class
    alone is no posting. Two classes that reach the similarity agree on at least
    `matches` coordinates but for a chance of about 1e-6 a pair (48 coordinates of 2, 15 matches,
@@ -17,13 +17,14 @@
 4. Classes outside their posting's largest component are then tried against a few, and a few more, random
    members of it, the nearest first: linear again, and enough for most.
 5. Pairs of one posting that are still in different components are compared exhaustively, inside
-   the join and then on full sets, each pair once. No pair inside a component is made.
+   the join and then on full sets, each pair once. No pair inside a component is made. A large posting is
+   dealt into blocks of about `BLOCK` classes, and each pair of blocks is a join key of its own.
 Every comparison first uses a parity bitmap of the full sets, whose differing bits never exceed the symmetric
 difference: an exact bound, so of the pairs that can't be linked hardly any leaves a join.
 
 Defined results: null or wordless texts have an empty set, link with nothing and are their
-own class; a text of fewer than k words is one shingle; rows sharing a doc_id are one node
-(linked through any of their texts); a null doc_id never represents a class that has
+own class; a text of fewer than k words is one shingle; the classes of rows that share a doc_id are in one
+component (links through any of their texts hold for all); a null doc_id joins no classes and never represents a class that has
 another id; an empty table gives no rows; other columns are ignored.
 """
 
@@ -37,11 +38,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from routeatlas.functions.lineage import written
+from routeatlas.functions.lineage import scratch, written
 from routeatlas.llm.words import NONBLANK, Words, mix, shingle_sets, slices, utf8
 from routeatlas.operators.components import connected_components
 
 COORDS, MATCHES, WIDTH = 48, 15, 2
+#: Classes of one posting that the exhaustive pass compares under one join key.
+BLOCK = 4096
 
 
 def _signers(coords: int) -> tuple[np.ndarray, np.ndarray]:
@@ -57,12 +60,12 @@ def _set_ids(s: np.ndarray) -> tuple[int, int]:
 
 
 def sign(docs: DataFrame, k: int, coords: int, id_col: str, text_col: str) -> DataFrame:
-    """(doc_id, n, h1, h2, sig): set size, set digests and the minima as int32 coordinates."""
+    """(doc_id, text_hash, n, h1, h2, sig): set size, set digests and the minima as int32 coordinates."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         mul, add = _signers(coords * WIDTH)
         for b in batches:
-            data, offsets = utf8(b.column(1))
+            data, offsets = utf8(b.column(2))
             for lo, hi in slices(offsets):
                 w = Words(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], NONBLANK)
                 n = np.zeros(hi - lo, np.int64)
@@ -78,11 +81,12 @@ def sign(docs: DataFrame, k: int, coords: int, id_col: str, text_col: str) -> Da
                         both = mix(low.reshape(coords, WIDTH)) * np.arange(1, 2 * WIDTH, 2, dtype=np.uint64)
                         sig[i] = (mix(both.sum(axis=1, dtype=np.uint64)) >> np.uint64(32)).astype(np.uint32).view(np.int32)
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(0, (hi - lo) * coords + 1, coords, dtype=np.int32)), pa.array(sig.reshape(-1)))
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), pa.array(n), pa.array(h1), pa.array(h2), lists], ["doc_id", "n", "h1", "h2", "sig"])
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), b.column(1).slice(lo, hi - lo), pa.array(n), pa.array(h1), pa.array(h2), lists], ["doc_id", "text_hash", "n", "h1", "h2", "sig"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    picked = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    return picked.mapInArrow(run, f"doc_id {kind}, n bigint, h1 bigint, h2 bigint, sig array<int>")
+    text = F.col(text_col).cast("string")
+    picked = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(text).alias("text_hash"), text.alias("text"))
+    return picked.mapInArrow(run, f"doc_id {kind}, text_hash bigint, n bigint, h1 bigint, h2 bigint, sig array<int>")
 
 
 def prefix_postings(classes: DataFrame, coords: int, matches: int) -> DataFrame:
@@ -98,9 +102,18 @@ def prefix_postings(classes: DataFrame, coords: int, matches: int) -> DataFrame:
 
 
 def candidate_texts(docs: DataFrame, nodes: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(node, text) of the classes that have any posting: what all confirmations read."""
-    texts = docs.select(F.col(id_col).alias("node"), F.col(text_col).cast("string").alias("text"))
-    return texts.join(nodes, "node")
+    """(node, text), one row a class that has any posting: what all confirmations read. nodes: (node, doc_id, text_hash) of a row of each class."""
+    text = F.col(text_col).cast("string")
+    found = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(text).alias("text_hash"), text.alias("text")).join(nodes, ["doc_id", "text_hash"]).select("node", "text")
+    found = written(found)
+    # only rows equal in id and text can give a class two rows
+    return found if found.count() == nodes.count() else written(found.dropDuplicates(["node"]))
+
+
+def _shared_ids(rows: DataFrame) -> DataFrame:
+    """Pairs (a, b) of classes that have a doc_id in common: each of an id's classes with the least of them."""
+    many = rows.where("doc_id is not null and node is not null").groupBy("doc_id").agg(F.min("node").alias("a"), F.max("node").alias("b")).where("a <> b")
+    return rows.join(many.select("doc_id", "a"), "doc_id").where("node > a").select("a", F.col("node").alias("b")).distinct()
 
 
 def odd_sketches(texts: DataFrame, k: int) -> DataFrame:
@@ -199,9 +212,14 @@ def _all_between(posts: DataFrame, member: DataFrame, classes: DataFrame, tried:
     every = posts.groupBy("node").agg(F.array_sort(F.collect_list("token")).alias("tokens"))
     left = labelled.join(big.select("token"), "token")
     held = every.join(left.select("node").distinct(), "node").join(classes.select("node", "n", "odd", "fold", "sig"), "node")
-    left = written(left.join(held, "node"))
-    x, y = (left.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("node", "comp", "tokens", "n", "odd", "fold", "sig")]) for s in "xy")
-    on = (x["token"] == y["token"]) & (F.col("node_x") < F.col("node_y")) & (F.col("comp_x") != F.col("comp_y"))
+    # blocks of a posting: a row meets every block, its own included, under the unordered pair of the two
+    blocks = left.groupBy("token").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
+    left = written(left.join(blocks, "token").join(held, "node").withColumn("own", F.pmod(F.xxhash64(F.lit(31), "node"), F.col("blocks")).cast("int")))
+    left = left.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    left = left.withColumns({"lo": F.least("own", "other"), "hi": F.greatest("own", "other")})
+    x, y = (left.select("token", "lo", "hi", *[F.col(c).alias(f"{c}_{s}") for c in ("node", "comp", "own", "tokens", "n", "odd", "fold", "sig")]) for s in "xy")
+    on = (x["token"] == y["token"]) & (x["lo"] == y["lo"]) & (x["hi"] == y["hi"]) & ((x["lo"] == x["hi"]) | (F.col("own_x") != F.col("own_y")))
+    on = on & (F.col("node_x") < F.col("node_y")) & (F.col("comp_x") != F.col("comp_y"))
     on = on & _may_reach(F.col("n_x"), F.col("n_y"), (F.col("fold_x"), F.col("fold_y")), (F.col("odd_x"), F.col("odd_y")), similarity)
     on = on & (_agreement(F.col("sig_x"), F.col("sig_y")) >= matches) & (F.element_at(F.array_intersect("tokens_x", "tokens_y"), 1) == x["token"])
     met = x.join(y, on).select(F.col("node_x").alias("a"), F.col("node_y").alias("b"))
@@ -248,39 +266,46 @@ def near_duplicates(
     docs: DataFrame, k: int = 5, similarity: float = 0.8, coords: int = COORDS, matches: int = MATCHES, id_col: str = "doc_id", text_col: str = "text"
 ) -> DataFrame:
     """Per row: doc_id, n_shingles, component_id (smallest doc_id reachable), kept, links (confirmed, of its class)."""
-    signed = written(sign(docs, k, coords, id_col, text_col))
-    classes = signed.where("n > 0 and doc_id is not null").groupBy("h1", "h2", "n").agg(F.min("doc_id").alias("node"), F.first("sig").alias("sig"))
-    classes = written(classes)
-    posts = written(prefix_postings(classes, coords, matches))
-    texts = written(candidate_texts(docs, posts.select("node").distinct(), id_col, text_col))
-    cands = written(classes.join(odd_sketches(texts, k).groupBy("node").agg(F.first("odd").alias("odd"), F.first("fold").alias("fold")), "node").select("node", "n", "sig", "odd", "fold"))
-
-    centre = posts.groupBy("token").agg(F.max_by("node", F.struct("typical", -F.col("node"))).alias("c1"), F.min("node").alias("c2"), F.count(F.lit(1)).alias("m")).where("m > 1")
-    star = posts.join(centre, "token").select("node", F.explode(F.array("c1", "c2")).alias("c")).where("node <> c")
-    star = star.select(F.least("node", "c").alias("a"), F.greatest("node", "c").alias("b")).distinct()
-    tried = written(agreeing(star, cands, matches, similarity))
-    links = written(confirm(tried, texts, k, similarity))
-
-    member = connected_components(links)
-    for turn, centres in enumerate((2, 6)):
-        fresh = written(agreeing_best(_outsiders(posts, member, centres, turn), cands, tried, matches, similarity))
-        if fresh.isEmpty():
-            continue
-        tried = written(tried.unionByName(fresh))
-        fresh = written(confirm(fresh, texts, k, similarity))
-        links, member = links.unionByName(fresh), _joined(member, fresh)
-    fresh = written(_all_between(posts, member, cands, tried, matches, similarity))
-    if not fresh.isEmpty():
-        fresh = written(confirm(fresh, texts, k, similarity))
-        links, member = links.unionByName(fresh), _joined(member, fresh)
-
-    links = links.distinct()
-    degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("links"))
-    found = classes.select("h1", "h2", "n", "node").join(member, "node", "left").join(degree, "node", "left")
-    found = found.select("h1", "h2", "n", F.coalesce("component", "node").alias("rep"), F.coalesce("links", F.lit(0)).cast("long").alias("links"))
-    out = signed.drop("sig").join(found, ["h1", "h2", "n"], "left")
-    comp = F.coalesce("rep", "doc_id")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), comp.alias("component_id"), (F.col("doc_id").eqNullSafe(comp)).alias("kept"), F.coalesce("links", F.lit(0)).cast("long").alias("links"))
+    with scratch(docs.sparkSession) as keep:
+        signed = written(sign(docs, k, coords, id_col, text_col))
+        classes = signed.where("n > 0 and doc_id is not null").groupBy("h1", "h2", "n").agg(F.min(F.struct("doc_id", "text_hash")).alias("least"), F.first("sig").alias("sig"))
+        # numbers are unique in the written table, which alone is read from here on
+        classes = written(classes.select("h1", "h2", "n", "least.doc_id", "least.text_hash", "sig", F.monotonically_increasing_id().alias("node")))
+        worded = signed.where("n > 0").select("doc_id", "n", "h1", "h2").join(classes.select("h1", "h2", "n", "node"), ["h1", "h2", "n"], "left")
+        rows = written(worded.select("doc_id", "n", "node").unionByName(signed.where("n = 0").select("doc_id", "n", F.lit(None).cast("long").alias("node"))))
+        posts = written(prefix_postings(classes, coords, matches))
+        nodes = written(classes.select("node", "doc_id", "text_hash").join(posts.select("node").distinct(), "node"))
+        texts = candidate_texts(docs, nodes, id_col, text_col)
+        cands = written(classes.select("node", "n", "sig").join(odd_sketches(texts, k), "node"))
+
+        centre = posts.groupBy("token").agg(F.max_by("node", F.struct("typical", -F.col("node"))).alias("c1"), F.min("node").alias("c2"), F.count(F.lit(1)).alias("m")).where("m > 1")
+        star = posts.join(centre, "token").select("node", F.explode(F.array("c1", "c2")).alias("c")).where("node <> c")
+        star = star.select(F.least("node", "c").alias("a"), F.greatest("node", "c").alias("b")).distinct()
+        tried = written(agreeing(star, cands, matches, similarity))
+        links = written(confirm(tried, texts, k, similarity))
+
+        member = connected_components(links.unionByName(_shared_ids(rows)))
+        for turn, centres in enumerate((2, 6)):
+            fresh = written(agreeing_best(_outsiders(posts, member, centres, turn), cands, tried, matches, similarity))
+            if fresh.isEmpty():
+                continue
+            tried = written(tried.unionByName(fresh))
+            fresh = written(confirm(fresh, texts, k, similarity))
+            links, member = links.unionByName(fresh), _joined(member, fresh)
+        fresh = written(_all_between(posts, member, cands, tried, matches, similarity))
+        if not fresh.isEmpty():
+            fresh = written(confirm(fresh, texts, k, similarity))
+            links, member = links.unionByName(fresh), _joined(member, fresh)
+
+        links = links.distinct()
+        degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("links"))
+        first = classes.select("node", "doc_id")
+        reps = member.join(first, "node").groupBy("component").agg(F.min("doc_id").alias("rep"))
+        found = first.join(member, "node", "left").join(reps, "component", "left").join(degree, "node", "left")
+        found = found.select("node", F.coalesce("rep", "doc_id").alias("rep"), F.coalesce("links", F.lit(0)).cast("long").alias("links"))
+        known = rows.where("node is not null").join(found, "node").select("doc_id", "n", "rep", "links")
+        out = known.unionByName(rows.where("node is null").select("doc_id", "n", F.col("doc_id").alias("rep"), F.lit(0).cast("long").alias("links")))
+        return keep(out.select("doc_id", F.col("n").alias("n_shingles"), F.col("rep").alias("component_id"), F.col("doc_id").eqNullSafe(F.col("rep")).alias("kept"), "links"))
 
 
 def op9_minhash_neardup(spark, sf_dir: str) -> DataFrame:
