@@ -1,95 +1,149 @@
 """Language identification by prediction with partial matching over bytes.
 
 For each language the counts of a byte context tree (orders 0 to `order`) are frozen after
-training. The cost of a byte is its exact code length: in the longest context that occurs in the shared
-tree, -log2 of its count over count plus distinct followers, or else the escape and the next shorter
-context, down to a uniform code. The language with the shortest total code wins.
+training. The cost of a byte is its exact code length: in the longest context that the language's tree
+holds, -log2 of its count over count plus distinct followers, or else the escape and the next shorter
+context, down to a uniform code over 256 bytes. The language with the shortest total code wins.
 
-Since statistics are frozen, the whole escape chain of every (context, byte, language) is worked out
-once into a table; the tree becomes an automaton, and a text is scored by a few table steps
-for all its positions at once. Whole texts are scored.
+Every text, in training and scoring, starts after the same `order` newlines. Each byte with the `order` bytes before
+it is one gram; a batch's distinct grams are priced once for each language and a text's code length is the sum over its
+bytes, in whole units of 2^-20 bits, so it depends on the text alone and not on its neighbours or on how it is cut.
+Whole texts are scored. Counts of all grams are kept; those of shorter contexts are sums of them.
 
-The training sample is bounded: `rows_per_language` rows of each language by a hash of the id, among texts of
-1 to `most_chars` code points; `most_contexts` bounds what each language gives to the shared tree (its
-own rarest contexts go first, in whole count levels, so the tree stays closed) and with it what is sent to the executors.
+The training sample is bounded: rows whose hash of id and text falls below rows_per_language over the language's
+rows, so about rows_per_language whole texts of each language; grams are counted on the executors.
 
-Defined results: null texts and texts without a letter are 'und' with score 0; ties go to the first
-language in sorted order; nothing to learn from: all 'und'; an empty table gives no rows.
+Defined results: null texts and texts without a letter (Unicode category L) are 'und' with score 0; ties go to
+the first language in sorted order; nothing to learn from: all 'und'; rows equal in language, id and text
+teach once; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
 
-import re
-from dataclasses import dataclass
+from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 ROWS_PER_LANGUAGE = 300
-MOST_CHARS = 60_000
-MOST_CONTEXTS = 6000
 ORDER = 4
 SLICE = 1_000_000
-LETTER = re.compile(r"[^\W\d_]")
+#: Code lengths are whole numbers of 1 / UNIT bits.
+UNIT = 1 << 20
+#: Prices of distinct grams that a worker remembers from batch to batch.
+MOST_KNOWN = 1_000_000
+
+
+def _grams(raw: list[bytes], order: int) -> np.ndarray:
+    """For each byte of the texts in turn, the `order` bytes before it and itself as one integer, the latest lowest."""
+    lead = b"\n" * order
+    data = np.frombuffer(b"".join(x for t in raw for x in (lead, t)), np.uint8).astype(np.int64)
+    size = np.array([len(t) for t in raw], np.int64)
+    at = np.arange(int(size.sum())) + np.repeat(np.arange(1, len(raw) + 1) * order, size)
+    gram = np.zeros(len(at), np.int64)
+    for back in range(order, -1, -1):
+        gram = (gram << 8) | data[at - back]
+    return gram
+
+
+def _found(keys: np.ndarray, values: np.ndarray, asked: np.ndarray) -> np.ndarray:
+    """values of the asked keys, 0 where a key isn't there; keys ascend."""
+    if not len(keys):
+        return np.zeros(len(asked), np.int64)
+    at = np.minimum(np.searchsorted(keys, asked), len(keys) - 1)
+    return np.where(keys[at] == asked, values[at], 0)
+
+
+class Tree:
+    """One language: counts of every cell (a context and the byte after it), per context its total and distinct followers.
+
+    A key of a run of k bytes is the bytes and a leading 1, so runs of all lengths share one sorted table.
+    """
+
+    def __init__(self, grams: np.ndarray, n: np.ndarray, order: int):
+        self.order = order
+        cells, counts = [], []
+        for k in range(1, order + 2):
+            key, of = np.unique((grams & ((1 << 8 * k) - 1)) | (1 << 8 * k), return_inverse=True)
+            cells.append(key)
+            counts.append(np.bincount(of, n, len(key)).astype(np.int64))
+        self.cells, self.n = np.concatenate(cells), np.concatenate(counts)
+        self.contexts, first = np.unique(self.cells >> 8, return_index=True)
+        self.totals = np.add.reduceat(self.n, first) if len(first) else self.n
+        self.kinds = np.diff(np.append(first, len(self.cells)))
+
+    def cost(self, grams: np.ndarray) -> np.ndarray:
+        """Bits of each gram's last byte after the bytes before it."""
+        bits = np.full(len(grams), 8.0)
+        for k in range(1, self.order + 2):
+            cell = (grams & ((1 << 8 * k) - 1)) | (1 << 8 * k)
+            total, kinds = _found(self.contexts, self.totals, cell >> 8), _found(self.contexts, self.kinds, cell >> 8)
+            n = _found(self.cells, self.n, cell)
+            room = np.log2(np.maximum(total + kinds, 1))
+            bits = np.where(n > 0, room - np.log2(np.maximum(n, 1)), np.where(total > 0, room - np.log2(np.maximum(kinds, 1)) + bits, bits))
+        return bits
 
 
-@dataclass(frozen=True)
 class ContextTrees:
-    languages: tuple[str, ...]
-    alphabet: np.ndarray  # byte -> symbol
-    step: np.ndarray  # state * symbols + symbol -> state
-    cost: np.ndarray  # (state * symbols + symbol, language) -> bits
-    symbols: int
-    order: int
-
-    def bits(self, raw: bytes) -> np.ndarray:
-        """Exact code length of the whole text under each language."""
-        total = np.zeros(len(self.languages))
-        data = np.frombuffer(raw, np.uint8)
-        for at in range(0, len(data), SLICE):
-            part = self.alphabet[data[max(0, at - self.order) : at + SLICE]]
-            lead = min(at, self.order)
-            total += self._costs(part)[lead:].sum(axis=0, dtype=np.float64)
-        return total
-
-    def _costs(self, s: np.ndarray) -> np.ndarray:
-        state = np.zeros(len(s), np.int32)
-        for back in range(self.order, 0, -1):
-            if len(s) > back:
-                # positions with fewer than `back` bytes before them start later, from the root
-                state[back:] = self.step[state[back:] * self.symbols + s[:-back]]
-        return self.cost[state * self.symbols + s]
+    def __init__(self, trees: dict[str, Tree], order: int = ORDER):
+        self.languages, self.order = tuple(sorted(trees)), order
+        self.trees = [trees[x] for x in self.languages]
+        self._known, self._price = np.zeros(0, np.int64), np.zeros((0, len(self.languages)), np.int64)
+
+    def prices(self, grams: np.ndarray) -> np.ndarray:
+        """Whole units of each distinct, ascending gram for each language."""
+        at = np.searchsorted(self._known, grams)
+        new = np.ones(len(grams), bool)
+        inside = at < len(self._known)
+        new[inside] = self._known[at[inside]] != grams[inside]
+        fresh = grams[new]
+        price = np.stack([np.rint(t.cost(fresh) * UNIT).astype(np.int64) for t in self.trees], 1)
+        out = np.empty((len(grams), len(self.trees)), np.int64)
+        out[new], out[~new] = price, self._price[at[~new]]
+        if len(self._known) + len(fresh) > MOST_KNOWN:
+            self._known, self._price = grams, out
+        else:
+            self._known, self._price = np.insert(self._known, at[new], fresh), np.insert(self._price, at[new], price, axis=0)
+        return out
+
+    def _sums(self, grams: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        """Per language the units of each text; ends: where each text's grams end."""
+        distinct, of = np.unique(grams, return_inverse=True)
+        price = self.prices(distinct)
+        out = np.zeros((len(ends), len(self.languages)), np.int64)
+        for l in range(len(self.languages)):
+            run = np.concatenate([[0], np.cumsum(price[of, l])])[ends]
+            out[:, l] = np.diff(run, prepend=0)
+        return out
 
     def batch(self, texts: list[bytes]) -> np.ndarray:
-        """Code lengths of many texts: short ones are joined and summed by segment, long ones go alone."""
-        out = np.zeros((len(texts), len(self.languages)))
+        """Exact code length in bits of each whole text under each language."""
+        out = np.zeros((len(texts), len(self.languages)), np.int64)
         lo = 0
         while lo < len(texts):
             hi, size = lo, 0
             while hi < len(texts) and (hi == lo or size + len(texts[hi]) <= SLICE):
                 size += len(texts[hi])
                 hi += 1
-            if hi == lo + 1:
-                out[lo] = self.bits(texts[lo])
+            if size <= SLICE:
+                out[lo:hi] = self._sums(_grams(texts[lo:hi], self.order), np.cumsum([len(t) for t in texts[lo:hi]]))
             else:
-                gap = b"\n" * self.order  # every text starts after the same neutral context
-                joined = self.alphabet[np.frombuffer(gap + gap.join(texts[lo:hi]), np.uint8)]
-                costs = self._costs(joined)
-                n = np.array([len(t) for t in texts[lo:hi]])
-                ends = np.cumsum(n + self.order)
-                sums = np.vstack([np.zeros((1, costs.shape[1])), np.cumsum(costs, axis=0, dtype=np.float64)])
-                out[lo:hi] = sums[ends] - sums[ends - n]
+                # one long text, piece by piece; each piece takes along the bytes before it
+                t = b"\n" * self.order + texts[lo]
+                for at in range(0, len(texts[lo]), SLICE):
+                    part = _grams([t[at : at + SLICE + self.order]], self.order)[self.order :]
+                    out[lo] += self._sums(part, np.array([len(part)]))[0]
             lo = hi
-        return out
+        return out / UNIT
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], np.ndarray]:
         if not self.languages:
             return ["und"] * len(texts), np.zeros(len(texts))
         raw = [(t or "").encode("utf-8", "replace") for t in texts]
-        spelled = np.array([bool(t) and LETTER.search(t) is not None for t in texts], bool)
+        spelled = np.array([t is not None and any(map(str.isalpha, t)) for t in texts], bool)
         bits = self.batch(raw)
         n = np.maximum([len(r) for r in raw], 1)
         best = bits.argmin(axis=1)
@@ -100,85 +154,35 @@ class ContextTrees:
         return names, np.where(spelled, score, 0.0)
 
 
-def _grams(data: np.ndarray, size: int) -> np.ndarray:
-    """Every run of `size` bytes as one integer, the latest byte lowest; a leading 1 marks the length."""
-    n = len(data) - size + 1
-    if n <= 0:
-        return np.zeros(0, np.uint64)
-    key = np.ones(n, np.uint64)
-    for j in range(size):
-        key = (key << np.uint64(8)) | data[j : j + n].astype(np.uint64)
-    return key
-
-
-def train(samples: dict[str, list[str]], order: int = ORDER, most_contexts: int = MOST_CONTEXTS) -> ContextTrees:
-    languages = tuple(sorted(samples))
-    joined = [np.frombuffer(b"".join(b"\n" * order + t.encode("utf-8", "replace") for t in samples[x]), np.uint8) for x in languages]
-    seen = np.unique(np.concatenate([np.zeros(0, np.uint8), *joined]))
-    alphabet = np.full(256, len(seen), np.int32)  # one symbol for every byte never seen
-    alphabet[seen] = np.arange(len(seen))
-    symbols = len(seen) + 1
-    if not languages:
-        return ContextTrees((), alphabet, np.zeros(symbols, np.int32), np.zeros((symbols, 0), np.float32), symbols, order)
-    # contexts of every length; a context's own prefix and suffix occur at least as often in its language, so a count level is a closed set
-    kept = np.zeros(0, np.uint64)
-    for data in joined:
-        keys, counts = np.unique(np.concatenate([_grams(data, k) for k in range(1, order + 1)]), return_counts=True)
-        level = np.sort(counts)[::-1][most_contexts] + 1 if len(counts) > most_contexts else 1
-        kept = np.union1d(kept, keys[counts >= level])
-    states = np.concatenate([np.ones(1, np.uint64), kept])  # the root is 1; sorted, so shorter contexts come first
-    length = np.zeros(len(states), np.int64)
-    for k in range(1, order + 1):
-        length[states >= np.uint64(1 << (8 * k))] = k
-    at = {int(k): i for i, k in enumerate(states)}
-    shorter = np.zeros(len(states), np.int64)
-    for i in range(1, len(states)):
-        k = int(length[i]) - 1
-        shorter[i] = at.get((int(states[i]) & ((1 << (8 * k)) - 1)) | (1 << (8 * k)), 0)
-    step = np.zeros((len(states), symbols), np.int32)
-    for i in range(len(states)):
-        if i:
-            step[i] = step[shorter[i]]
-        if length[i] < order:
-            for sym, byte in enumerate(seen):
-                nxt = at.get((int(states[i]) << 8) | int(byte))
-                if nxt is not None:
-                    step[i, sym] = nxt
-    cost = np.zeros((len(states), symbols, len(languages)), np.float32)
-    for l, data in enumerate(joined):
-        n = np.zeros((len(states), symbols), np.float64)
-        for k in range(order + 1):
-            grams, c = np.unique(_grams(data, k + 1), return_counts=True)
-            ctx, byte = grams >> np.uint64(8), (grams & np.uint64(255)).astype(np.int64)
-            where = np.minimum(np.searchsorted(states, ctx), len(states) - 1)
-            ok = states[where] == ctx
-            n[where[ok], alphabet[byte[ok]]] = c[ok]
-        total, kinds = n.sum(axis=1), (n > 0).sum(axis=1)
-        uniform = np.full(symbols, np.log2(symbols))
-        uniform[-1] += np.log2(max(256 - len(seen), 1))
-        for i in range(len(states)):
-            below = cost[shorter[i], :, l] if i else uniform
-            if total[i]:
-                room = total[i] + kinds[i]
-                with np.errstate(divide="ignore"):
-                    cost[i, :, l] = np.where(n[i] > 0, np.log2(room) - np.log2(n[i]), np.log2(room) - np.log2(kinds[i]) + below)
-            else:
-                cost[i, :, l] = below
-    return ContextTrees(languages, alphabet, step.reshape(-1), cost.reshape(-1, len(languages)), symbols, order)
-
-
-def fit(docs: DataFrame, learn: Column, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", rows_per_language: int = ROWS_PER_LANGUAGE, most_chars: int = MOST_CHARS) -> ContextTrees:
-    """Learn from rows with a language for which `learn` holds. The sample, rows_per_language of each language, is bounded."""
-    rows = docs.where(learn).where(F.col(lang_col).isNotNull() & F.length(text_col).between(1, most_chars))
-    w = W.partitionBy("lang").orderBy("h", "id")
-    ids = rows.select(F.col(id_col).alias("id"), F.col(lang_col).cast("string").alias("lang"), F.xxhash64(id_col, F.lit(23)).alias("h"))
-    ids = ids.withColumn("r", F.row_number().over(w)).where(F.col("r") <= rows_per_language).select("id").distinct()
-    texts = rows.join(F.broadcast(ids.withColumnRenamed("id", "__id")), F.col(id_col) == F.col("__id"))
-    samples: dict[str, list[str]] = {}
-    for r in texts.select(F.col(lang_col).cast("string").alias("lang"), F.col(text_col).alias("text"), F.col(id_col).alias("id")).orderBy("id", "text").collect():
-        if len(samples.setdefault(r["lang"], [])) < rows_per_language:
-            samples[r["lang"]].append(r["text"])
-    return train(samples)
+def train(samples: dict[str, list[str]], order: int = ORDER) -> ContextTrees:
+    """From texts at hand, as `fit` does from a table."""
+    trees = {}
+    for name, texts in samples.items():
+        grams, n = np.unique(_grams([t.encode("utf-8", "replace") for t in texts], order), return_counts=True)
+        trees[name] = Tree(grams, n, order)
+    return ContextTrees(trees, order)
+
+
+def sample(docs: DataFrame, learn: Column, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", rows_per_language: int = ROWS_PER_LANGUAGE) -> DataFrame:
+    """(lang, text): about rows_per_language of each language's rows for which `learn` holds, or all where there are fewer."""
+    rows = docs.where(learn).select(F.col(lang_col).cast("string").alias("lang"), F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).where("lang is not null and text <> ''")
+    n = rows.groupBy("lang").agg(F.least(F.lit(1.0), F.lit(float(rows_per_language)) / F.count(F.lit(1))).alias("share"))
+    draw = F.pmod(F.xxhash64(F.lit(23), "id", "text"), F.lit(1 << 40)) / float(1 << 40)
+    return rows.join(n, "lang").where(draw < F.col("share")).dropDuplicates(["lang", "id", "text"]).select("lang", "text")
+
+
+def fit(docs: DataFrame, learn: Column, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", rows_per_language: int = ROWS_PER_LANGUAGE, order: int = ORDER) -> ContextTrees:
+    """Learn from the bounded `sample`; the driver gets its distinct grams of order + 1 bytes, no texts."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for name, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                grams, n = np.unique(_grams([text.encode("utf-8", "replace")], order), return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array([name] * len(grams), pa.string()), pa.array(grams), pa.array(n.astype(np.int64))], ["lang", "gram", "n"])
+
+    rows = sample(docs, learn, id_col, text_col, lang_col, rows_per_language)
+    found = rows.mapInArrow(count, "lang string, gram bigint, n bigint").groupBy("lang", "gram").agg(F.sum("n").alias("n")).toPandas()
+    return ContextTrees({str(name): Tree(g["gram"].to_numpy(np.int64), g["n"].to_numpy(np.int64), order) for name, g in found.groupby("lang")}, order)
 
 
 def predict(model: ContextTrees, text: Column) -> Column:
