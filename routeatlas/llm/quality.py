@@ -4,8 +4,10 @@ A text is compressed in blocks with either dictionary; the difference of the two
 their sum says which dictionary foresaw the text better. A logistic curve, fitted on the fourth of the labelled
 rows that built no dictionary, turns the difference into a score between 0 and 1.
 
-The labelled sample is bounded: at most `rows_per_class` rows of each label, taken by a hash of the
-id among texts of 1 to `most_chars` code points. Scoring reads whole texts, whatever their length.
+The labelled sample is bounded: about `rows_per_class` rows of each label (all where there are fewer), those whose hash of
+the id is below that share of the labels. Of its texts, whatever their length, the dictionaries take pieces by a hash of id
+and position, at most `pieces_per_text` of each, `dictionary_bytes` in all; only these pieces and the
+differences of the calibration rows reach the driver. Scoring reads whole texts, whatever their length.
 
 Defined results: null and empty texts have difference 0 and so the curve's value at 0; ids labelled
 both ways teach nothing; repeated label rows count once; with one class or none labelled
@@ -14,20 +16,21 @@ every score is 0.5; an empty table gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
-import random
 from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
 import zstandard
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from routeatlas.functions.lineage import scratch, written
+from routeatlas.sources.tables import small
+
 ROWS_PER_CLASS = 2000
-MOST_CHARS = 100_000
 DICTIONARY_BYTES = 2_000_000
-PIECE_BYTES = 512
+#: Code points of a dictionary piece, and how many pieces one text may give.
+PIECE, PIECES_PER_TEXT = 512, 200
 BLOCK_BYTES = 512
 LEVEL = 9
 
@@ -63,13 +66,22 @@ class CompressionModel:
         return 1 / (1 + np.exp(-z))
 
 
-def _dictionaries(good: list[str], bad: list[str], size: int) -> tuple[bytes, bytes]:
-    """Two dictionaries of equal size: pieces of the sampled texts in a fixed random order, so every kind of text has its share."""
+def _draw(*values: Column | str) -> Column:
+    """A fraction in [0, 1) by hash."""
+    return F.pmod(F.xxhash64(F.lit(17), *values), F.lit(1 << 40)) / float(1 << 40)
+
+
+def _dictionaries(texts: DataFrame, size: int, pieces_per_text: int) -> tuple[bytes, bytes]:
+    """Two dictionaries of equal size from (id, y, text): pieces in the order of a hash, so every kind of text has its share."""
+    pieces = F.ceil(F.length("text") / PIECE).cast("int")
+    cut = texts.select("id", "y", "text", F.explode(F.sequence(F.lit(0), pieces - 1)).alias("at"))
+    few = _draw("id", "at") < F.lit(float(pieces_per_text)) / pieces
+    cut = cut.where(few).select("y", _draw("id", "at").alias("h"), F.substring("text", F.col("at") * PIECE + 1, F.lit(PIECE)).alias("piece"))
     out = []
-    for texts in (good, bad):
-        pieces = [raw[at : at + PIECE_BYTES] for t in texts for raw in [t.encode("utf-8", "replace")] for at in range(0, len(raw), PIECE_BYTES)]
-        random.Random(17).shuffle(pieces)
-        out.append(b"".join(pieces))
+    for y in (1, 0):
+        # a top-k, not a sort of all: every task sends on its first ones
+        rows = cut.where(F.col("y") == y).orderBy("h", "piece").limit(size // PIECE + 1).collect()
+        out.append(b"".join(r["piece"].encode("utf-8", "replace") for r in rows))
     size = min(size, *map(len, out))
     return out[0][:size], out[1][:size]
 
@@ -93,7 +105,7 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-5, share: float =
 
 def fit(
     docs: DataFrame, labels: DataFrame, learn: Column | None = None, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality",
-    rows_per_class: int = ROWS_PER_CLASS, most_chars: int = MOST_CHARS, dictionary_bytes: int = DICTIONARY_BYTES,
+    rows_per_class: int = ROWS_PER_CLASS, dictionary_bytes: int = DICTIONARY_BYTES, pieces_per_text: int = PIECES_PER_TEXT,
 ) -> CompressionModel:
     """Learn from the labelled rows for which `learn` (over id_col) holds."""
     marks = labels.select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("y")).where("id is not null and y in (0, 1)")
@@ -102,23 +114,36 @@ def fit(
     marks = marks.groupBy("id").agg(F.min("y").alias("y"), F.max("y").alias("z")).where("y = z").drop("z")
     # how often each label occurs, over all labels: the curve is calibrated to it
     often = {r["y"]: r["count"] for r in marks.groupBy("y").count().collect()}
-    order = F.xxhash64("id", F.lit(17))
-    # texts too long or empty are passed over, so three times the bound is drawn before the texts are seen
-    ranked = marks.withColumn("r", F.row_number().over(W.partitionBy("y").orderBy(order, "id"))).where(F.col("r") <= 3 * rows_per_class)
-    texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).where(F.length("text").between(1, most_chars))
-    w = W.partitionBy("y").orderBy("r", F.xxhash64("text"))
-    found = texts.join(F.broadcast(ranked), "id").withColumn("n", F.row_number().over(w)).where(F.col("n") <= rows_per_class)
-    rows = found.select("y", "n", "text").collect()  # bounded: 2 * rows_per_class
-    by = {(y, part): [r["text"] for r in sorted(rows, key=lambda r: r["n"]) if r["y"] == y and (r["n"] % 4 != 0) == part] for y in (0, 1) for part in (True, False)}
-    if not by[0, True] or not by[1, True]:
+    if len(often) < 2:
         return CompressionModel(b"", b"", 0.0, 0.0)
-    bare = CompressionModel(*_dictionaries(by[1, True], by[0, True], dictionary_bytes), 0.0, 0.0)
-    good, bad = (by[y, False] or by[y, True] for y in (1, 0))
-    x = bare.differences(good + bad)
-    slope, offset = _logistic(x, np.array([1.0] * len(good) + [0.0] * len(bad)), share=often[1] / (often[0] + often[1]))
+    share = F.when(F.col("y") == 1, min(1.0, rows_per_class / often[1])).otherwise(min(1.0, rows_per_class / often[0]))
+    drawn = marks.where(_draw("id") < share).withColumn("curve", F.pmod(F.xxhash64(F.lit(29), "id"), F.lit(4)) == 0)
+    texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).where("text <> ''")
+    with scratch(docs.sparkSession):
+        found = written(texts.join(small(drawn), "id").dropDuplicates(["id", "text"]))
+        held = {(r["y"], r["curve"]) for r in found.groupBy("y", "curve").count().collect()}
+        if not {y for y, _ in held} == {0, 1}:
+            return CompressionModel(b"", b"", 0.0, 0.0)
+        # a class of very few rows builds and calibrates with the same ones
+        both = [y for y in (0, 1) if len({c for z, c in held if z == y}) < 2]
+        built = found.where(~F.col("curve") | F.col("y").isin(both)) if both else found.where(~F.col("curve"))
+        bare = CompressionModel(*_dictionaries(built, dictionary_bytes, pieces_per_text), 0.0, 0.0)
+        judged = found.where(F.col("curve") | F.col("y").isin(both)) if both else found.where("curve")
+        rows = judged.select("y", difference(bare, F.col("text")).alias("x")).orderBy("x", "y").collect()
+    slope, offset = _logistic(np.array([r["x"] for r in rows]), np.array([float(r["y"]) for r in rows]), share=often[1] / (often[0] + often[1]))
     return CompressionModel(bare.good, bare.bad, slope, offset)
 
 
+def difference(model: CompressionModel, text: Column) -> Column:
+    """The difference of the two sizes over their sum, of each whole text."""
+
+    @F.pandas_udf("double")
+    def size_difference(texts: pd.Series) -> pd.Series:
+        return pd.Series(model.differences([None if t is None else str(t) for t in texts.to_numpy(object)]))
+
+    return size_difference(text.cast("string"))
+
+
 def score(model: CompressionModel, text: Column) -> Column:
     """The calibrated score of each whole text, a double column."""
 
