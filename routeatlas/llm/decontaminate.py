@@ -8,9 +8,10 @@ proposes the window at p minus the token's offset; the length bound (enough word
 document) and the positional bound (start and end inside it) discard proposals before the words
 themselves are compared, one by one.
 
-The benchmark is taken in blocks of at most `block_words` words, sent to the executors block by block, so what is
-broadcast is bounded whatever its size; every block is matched against all documents. With one block, the usual
-case, no row is shuffled. With more, the hits (not texts) of the blocks are merged by (doc_id, text hash).
+The benchmark is taken in blocks of about `block_words` words (an item is never cut), held as flat arrays of about 50 bytes a word
+and one at a time, so what the driver holds and what is broadcast is bounded whatever the benchmark's size; every block is matched
+against all documents. With one block, the usual case, no row is shuffled. With more, the hits (not texts) of
+each block are written and merged by (doc_id, text hash).
 
 Defined results: a null or wordless document has no words and no hits; a null or wordless item has no
 window; items with a null id are shown as 'null'; repeated item rows count once; repeated document rows
@@ -29,51 +30,100 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from routeatlas.functions.lineage import written
-from routeatlas.llm.words import ALNUM, Words, sequence_hash, slices, utf8
+from routeatlas.llm.words import ALNUM, Words, mix, sequence_hash, slices, utf8
 
 WINDOW = 13
 SHINGLE = 5
-BLOCK_WORDS = 2_000_000
+BLOCK_WORDS = 1_000_000
 
 
 class Block:
-    """The windows of some benchmark items: one window per distinct word sequence."""
+    """The distinct windows of some benchmark items, as places in the items' words.
+
+    Windows are equal if two independent 64-bit hashes of their words are; matches are compared byte by byte.
+    """
 
     def __init__(self, items: list[tuple[str, str]], window: int, shingle: int):
-        self.window, self.shingle = window, shingle
-        ids = sorted({i for i, _ in items})
-        where = {i: n for n, i in enumerate(ids)}
-        self.ids = ids
+        self.shingle = shingle
+        self.ids = sorted({i for i, _ in items})
+        number = {i: n for n, i in enumerate(self.ids)}
         data, offsets = utf8(pa.array([t for _, t in items], pa.large_string()))
-        words = Words(data, offsets, ALNUM)
-        owners: dict[tuple[bytes, ...], set[int]] = {}
-        for row, (item, _) in enumerate(items):
-            a, b = int(words.first[row]), int(words.first[row + 1])
-            said = words.texts(a, b)
-            n = min(window, len(said))
-            for p in range(len(said) - n + 1 if n else 0):
-                owners.setdefault(tuple(said[p : p + n]), set()).add(where[item])
-        self.windows = sorted(owners)
-        self.owners = [sorted(owners[w]) for w in self.windows]
-        flat = [w for win in self.windows for w in win]
-        data, offsets = utf8(pa.array([b" ".join(win).decode("utf-8") for win in self.windows], pa.large_string()))
-        self.hashes = Words(data, offsets, ALNUM).hash if flat else np.zeros(0, np.uint64)
-        self.begin = np.concatenate([[0], np.cumsum([len(w) for w in self.windows])]).astype(np.int64)
+        self.words = words = Words(data, offsets, ALNUM)
+        sizes = np.minimum(words.count(), window)
+        per = np.where(sizes > 0, words.count() - sizes + 1, 0)
+        at = np.repeat(words.first[:-1], per) + _ramp(per)
+        size, item = np.repeat(sizes, per), np.repeat(np.array([number[i] for i, _ in items], np.int64), per)
+        one, two = np.zeros(len(at), np.uint64), np.zeros(len(at), np.uint64)
+        for n in np.unique(size):
+            of = size == n
+            one[of] = sequence_hash(words.hash, int(n))[at[of]]
+            two[of] = sequence_hash(mix(words.hash ^ np.uint64(0xA5A5A5A55A5A5A5A)), int(n))[at[of]]
+        by = np.lexsort((item, at, two, one, size))
+        at, size, item, one, two = at[by], size[by], item[by], one[by], two[by]
+        new = np.ones(len(at), bool)
+        new[1:] = (size[1:] != size[:-1]) | (one[1:] != one[:-1]) | (two[1:] != two[:-1])
+        self.at, self.size = at[new], size[new]
+        # window number and item of every owner, each pair once; owned[w] : owned[w + 1] are window w's
+        owners = np.unique((np.cumsum(new) - 1) * max(len(self.ids), 1) + item)
+        self.owner = owners % max(len(self.ids), 1)
+        self.owned = np.searchsorted(owners // max(len(self.ids), 1), np.arange(len(self.at) + 1))
         self.tokens: dict[int, np.ndarray] = {}  # shingle length -> its distinct hashes
-        self.exact = [sequence_hash(self.hashes[self.begin[i] : self.begin[i + 1]], min(shingle, len(w))) for i, w in enumerate(self.windows)]
-        for k in sorted({min(shingle, len(w)) for w in self.windows}):
-            self.tokens[k] = np.unique(np.concatenate([h for h, w in zip(self.exact, self.windows, strict=True) if min(shingle, len(w)) == k]))
         self.prefix: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]] = {}
-
-    def order(self, seen: dict[int, int]) -> None:
-        """Choose every window's rarest shingle; ties go to the earlier one."""
-        found: dict[int, list[tuple[int, int, int]]] = {k: [] for k in self.tokens}
-        for i, h in enumerate(self.exact):
-            rare = min(range(len(h)), key=lambda j: (seen.get(int(h[j].astype(np.int64)), 0), j))
-            found[min(self.shingle, len(self.windows[i]))].append((int(h[rare]), i, rare))
-        for k, rows in found.items():
-            rows.sort()
-            self.prefix[k] = (np.array([r[0] for r in rows], np.uint64), np.array([r[1] for r in rows], np.int64), np.array([r[2] for r in rows], np.int64))
+        for k, (of, hashes) in self._shingles().items():
+            spread = self.size[of] - k + 1
+            self.tokens[k] = np.unique(hashes[np.repeat(self.at[of], spread) + _ramp(spread)])
+
+    def _shingles(self) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+        """Shingle length -> (the windows that use it, the hash of the shingle at every word)."""
+        lengths = np.minimum(self.size, self.shingle)
+        return {int(k): (np.flatnonzero(lengths == k), sequence_hash(self.words.hash, int(k))) for k in np.unique(lengths)}
+
+    def order(self, tokens: np.ndarray, counts: np.ndarray) -> None:
+        """Choose every window's rarest shingle; ties go to the earlier one. tokens ascend; those not listed occur nowhere."""
+        for k, (of, hashes) in self._shingles().items():
+            rare, least = np.zeros(len(of), np.int64), np.full(len(of), np.iinfo(np.int64).max)
+            for j in range(int((self.size[of] - k).max(initial=0)) + 1):
+                has = self.size[of] - k >= j
+                asked = hashes[self.at[of[has]] + j]
+                n = np.zeros(len(asked), np.int64)
+                if len(tokens):
+                    spot = np.minimum(np.searchsorted(tokens, asked), len(tokens) - 1)
+                    n = np.where(tokens[spot] == asked, counts[spot], 0)
+                lower = n < least[has]
+                rare[np.flatnonzero(has)[lower]], least[np.flatnonzero(has)[lower]] = j, n[lower]
+            token = hashes[self.at[of] + rare]
+            by = np.argsort(token, kind="stable")
+            self.prefix[k] = (token[by], of[by], rare[by])
+
+
+def _ramp(sizes: np.ndarray) -> np.ndarray:
+    """0 .. size - 1 for each size in turn."""
+    ends = np.cumsum(sizes)
+    return np.arange(int(ends[-1]) if len(ends) else 0) - np.repeat(ends - sizes, sizes)
+
+
+def _same(a: Words, at_a: np.ndarray, b: Words, at_b: np.ndarray, size: np.ndarray, most: int = 4_000_000) -> np.ndarray:
+    """Whether the runs of `size` words at at_a in a and at at_b in b are equal: hashes first, then lengths, then bytes."""
+    ok = np.ones(len(size), bool)
+    for j in range(int(size.max(initial=0))):
+        left = np.flatnonzero(ok & (size > j))
+        ok[left] = a.hash[at_a[left] + j] == b.hash[at_b[left] + j]
+    left = np.flatnonzero(ok)
+    length = a.end[at_a[left] + size[left] - 1] - a.start[at_a[left]]
+    part = np.cumsum(length) // most
+    for p in np.unique(part):
+        here = left[part == p]
+        wa, wb = (np.repeat(x[here], size[here]) + _ramp(size[here]) for x in (at_a, at_b))
+        chars = a.end[wa] - a.start[wa]
+        good = np.logical_and.reduceat(chars == b.end[wb] - b.start[wb], np.cumsum(size[here]) - size[here])
+        keep = np.repeat(good, size[here])
+        wa, wb, chars = wa[keep], wb[keep], chars[keep]
+        if len(wa):
+            same = a.low[np.repeat(a.start[wa], chars) + _ramp(chars)] == b.low[np.repeat(b.start[wb], chars) + _ramp(chars)]
+            word = np.logical_and.reduceat(same, np.cumsum(chars) - chars)
+            good[good] = np.logical_and.reduceat(word, np.cumsum(size[here[good]]) - size[here[good]])
+        ok[here] = good
+    return ok
 
 
 def _runs(words: Words, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -99,8 +149,8 @@ def _sieve(keys: np.ndarray) -> np.ndarray:
     return bits
 
 
-def token_counts(docs: DataFrame, block: Block, text_col: str) -> dict[int, int]:
-    """How often each shingle of the block occurs in all documents; at most one row per shingle comes back."""
+def token_counts(docs: DataFrame, block: Block, text_col: str) -> tuple[np.ndarray, np.ndarray]:
+    """(tokens, counts): how often each shingle of the block occurs in all documents; at most one row per shingle comes back."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sieves = {k: _sieve(v) for k, v in block.tokens.items()}
@@ -116,49 +166,51 @@ def token_counts(docs: DataFrame, block: Block, text_col: str) -> dict[int, int]
                         yield pa.RecordBatch.from_arrays([pa.array(tokens.view(np.int64)), pa.array(n.astype(np.int64))], ["token", "n"])
 
     counted = docs.select(F.col(text_col).cast("string")).mapInArrow(run, "token bigint, n bigint")
-    return {r["token"]: r["n"] for r in counted.groupBy("token").agg(F.sum("n").alias("n")).collect()}
+    got = counted.groupBy("token").agg(F.sum("n").alias("n")).toPandas()
+    tokens, counts = got["token"].to_numpy(np.int64).view(np.uint64), got["n"].to_numpy(np.int64)
+    by = np.argsort(tokens)
+    return tokens[by], counts[by]
 
 
-def hits(words: Words, block: Block, sieves: dict[int, np.ndarray]) -> tuple[np.ndarray, list[set[int]]]:
-    """(hit flag of every word, item numbers per row) after exact comparison."""
-    flag = np.zeros(len(words.start), bool)
-    items: list[set[int]] = [set() for _ in range(words.rows)]
+def hits(words: Words, block: Block, sieves: dict[int, np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(hit flag of every word, rows, item numbers) after exact comparison; each (row, item) once, in order."""
+    edge = np.zeros(len(words.start) + 1, np.int64)
+    found = [np.zeros(0, np.int64)]
+    n_ids = max(len(block.ids), 1)
     for k, (keys, window, offset) in block.prefix.items():
         h, at = _runs(words, k)
         near = sieves[k][(h >> np.uint64(42)).astype(np.int64)]
         h, at = h[near], at[near]
-        if not len(h):
-            continue
-        lo, hi = np.searchsorted(keys, h, "left"), np.searchsorted(keys, h, "right")
-        n = hi - lo
-        some = n > 0
-        lo, n, at = lo[some], n[some], at[some]
-        if not len(n):
-            continue
-        slot = np.repeat(lo - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum())
-        start = np.repeat(at, n) - offset[slot]
-        win = window[slot]
-        size = block.begin[win + 1] - block.begin[win]
+        lo = np.searchsorted(keys, h, "left")
+        n = np.searchsorted(keys, h, "right") - lo
+        slot = np.repeat(lo, n) + _ramp(n)
+        start, win = np.repeat(at, n) - offset[slot], window[slot]
+        size = block.size[win]
         row = np.searchsorted(words.first, np.repeat(at, n), "right") - 1
         fits = (start >= words.first[row]) & (start + size <= words.first[row + 1])
-        for s, w, z, r in zip(start[fits], win[fits], size[fits], row[fits], strict=True):
-            if (words.hash[s : s + z] == block.hashes[block.begin[w] : block.begin[w + 1]]).all() and tuple(words.texts(s, s + z)) == block.windows[w]:
-                flag[s : s + z] = True
-                items[r].update(block.owners[w])
-    return flag, items
+        start, win, size, row = start[fits], win[fits], size[fits], row[fits]
+        same = _same(words, start, block.words, block.at[win], size)
+        start, win, size, row = start[same], win[same], size[same], row[same]
+        np.add.at(edge, start, 1)
+        np.add.at(edge, start + size, -1)
+        many = block.owned[win + 1] - block.owned[win]
+        found.append(np.unique(np.repeat(row, many) * n_ids + block.owner[np.repeat(block.owned[win], many) + _ramp(many)]))
+    pairs = np.unique(np.concatenate(found))
+    return np.cumsum(edge[:-1]) > 0, pairs // n_ids, pairs % n_ids
 
 
 def _blocks(benchmark: DataFrame, id_col: str, text_col: str, window: int, shingle: int, block_words: int) -> Iterator[Block]:
+    """The benchmark block by block, read as far as the block goes; one empty block if there is nothing."""
     rows = benchmark.select(F.coalesce(F.col(id_col).cast("string"), F.lit("null")).alias("i"), F.col(text_col).cast("string").alias("t")).where("t is not null")
     items: list[tuple[str, str]] = []
-    size = 0
+    size, made = 0, False
     for r in rows.toLocalIterator():
         items.append((r["i"], r["t"]))
-        size += len(r["t"]) // 2 + 1
+        size += len(r["t"]) // 6 + 1
         if size > block_words:
             yield Block(items, window, shingle)
-            items, size = [], 0
-    if items or size == 0:
+            items, size, made = [], 0, True
+    if items or not made:
         yield Block(items, window, shingle)
 
 
@@ -172,10 +224,11 @@ def find(block: Block, text: Column) -> Column:
         n, spans, items = [], [], []
         for lo, hi in slices(offsets):
             w = Words(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], ALNUM)
-            flag, found = hits(w, block, sieves)
+            flag, row, item = hits(w, block, sieves)
             n.extend(w.count().tolist())
-            items.extend([sorted(block.ids[i] for i in x) for x in found])
+            ends = np.searchsorted(row, np.arange(hi - lo + 1))
             for r in range(hi - lo):
+                items.append(sorted(block.ids[i] for i in item[ends[r] : ends[r + 1]]))
                 f = np.flatnonzero(np.diff(np.concatenate([[False], flag[w.first[r] : w.first[r + 1]], [False]]).astype(np.int8)))
                 spans.append([{"at": int(a), "n": int(b - a)} for a, b in zip(f[::2], f[1::2], strict=True)])
         return pd.DataFrame({"n_words": n, "spans": spans, "items": items})
@@ -185,22 +238,24 @@ def find(block: Block, text: Column) -> Column:
 
 def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", window: int = WINDOW, shingle: int = SHINGLE, block_words: int = BLOCK_WORDS) -> DataFrame:
     """docs with one column more, `hit`: struct<n_words, n_hit, spans, items>; no row is lost or doubled."""
-    blocks = []
-    for b in _blocks(benchmark, item_col, item_text, window, shingle, block_words):
-        b.order(token_counts(docs, b, text_col) if b.tokens else {})
-        if blocks:  # several blocks: keep only the hits of each
-            blocks.append(b)
-        else:
-            blocks = [b]
+    blocks = _blocks(benchmark, item_col, item_text, window, shingle, block_words)
     covered = lambda spans: F.aggregate(spans, F.lit(0).cast("long"), lambda acc, s: acc + s["n"])
-    if len(blocks) == 1:
-        out = docs.withColumn("hit", find(blocks[0], F.col(text_col)))
+
+    def ordered(b: Block) -> Block:
+        if b.tokens:
+            b.order(*token_counts(docs, b, text_col))
+        return b
+
+    block, more = ordered(next(blocks)), next(blocks, None)
+    if more is None:
+        out = docs.withColumn("hit", find(block, F.col(text_col)))
         return out.withColumn("hit", F.struct("hit.n_words", covered(F.col("hit.spans")).alias("n_hit"), "hit.spans", F.array_sort("hit.items").alias("items")))
     parts = []
     key = [F.col(id_col).alias("k1"), F.xxhash64(text_col).alias("k2")]
-    for b in blocks:
-        one = docs.select(*key, find(b, F.col(text_col)).alias("h")).where(F.size("h.spans") > 0)
+    while block is not None:  # of each block only its hits are kept
+        one = docs.select(*key, find(block, F.col(text_col)).alias("h")).where(F.size("h.spans") > 0)
         parts.append(written(one.select("k1", "k2", F.explode("h.spans").alias("s"), F.col("h.items").alias("items")).distinct()))
+        block, more = ordered(more) if more is not None else None, next(blocks, None)
     every = parts[0]
     for p in parts[1:]:
         every = every.unionByName(p)
