@@ -4,7 +4,7 @@ Two variable-order Markov models, one of accepted and one of rejected URLs, are
 rule decides. The probability of a character is interpolated from the empty context up to `order`
 bytes with Witten-Bell weights (a context's distinct followers say how much goes to the shorter one). Counts are
 exact: a cell is a class, a context and the byte after it, over all 256 bytes, with begin and end marks outside them; the
-models hold the cells that occur, so their size follows the distinct contexts. A URL's score is the
+models hold the cells that occur, so their size follows the distinct contexts. Only cells of the longest contexts are gathered, the others are sums. A URL's score is the
 log-likelihood difference divided by its length in bytes, set against a logistic curve fitted on a fifth of the
 ruled URLs that the counts leave out, with both classes weighted alike.
 
@@ -80,7 +80,7 @@ def _grams(s: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return live, last
 
 
-def _contexts(last: np.ndarray, k: int, accepted: int) -> np.ndarray:
+def _contexts(last: np.ndarray, k: int, accepted: int | np.ndarray) -> np.ndarray:
     """Ids of the contexts of the nearest k symbols in a class."""
     return (last & ((1 << k * SYMBOL_BITS) - 1)) | (k << ORDER_AT) | (accepted << CLASS_AT)
 
@@ -92,11 +92,16 @@ def _found(ids: np.ndarray, values: np.ndarray, asked: np.ndarray) -> np.ndarray
 
 
 class Counts:
-    """Exact counts of cells, and of their contexts the totals and the distinct followers."""
+    """Exact counts of cells, and of their contexts the totals and the distinct followers.
 
-    def __init__(self, cells: np.ndarray, n: np.ndarray):
-        by = np.argsort(cells)
-        self.cells, self.n = cells[by], n[by]
+    Given are the cells of the longest contexts; each character has one, so those of shorter contexts are sums of them.
+    """
+
+    def __init__(self, longest: np.ndarray, counts: np.ndarray):
+        accepted, last, symbol = longest >> SYMBOL_BITS + CLASS_AT, longest >> SYMBOL_BITS, longest & ((1 << SYMBOL_BITS) - 1)
+        every = np.concatenate([(_contexts(last, k, accepted) << SYMBOL_BITS) | symbol for k in range(ORDER + 1)])
+        self.cells, of = np.unique(every, return_inverse=True)
+        self.n = np.bincount(of, np.tile(counts, ORDER + 1), len(self.cells)).astype(np.int64)
         self.contexts, first = np.unique(self.cells >> SYMBOL_BITS, return_index=True)
         self.totals, self.kinds = np.add.reduceat(self.n, first), np.diff(np.append(first, len(self.cells)))
 
@@ -148,8 +153,7 @@ def fit(ruled: DataFrame) -> UrlModels:
                 if own:
                     s, _ = _symbols(own)
                     live, last = _grams(s)
-                    cells = np.concatenate([(_contexts(last, k, c) << SYMBOL_BITS) | s[live] for k in range(ORDER + 1)])
-                    cell, n = np.unique(cells, return_counts=True)
+                    cell, n = np.unique((_contexts(last, ORDER, c) << SYMBOL_BITS) | s[live], return_counts=True)
                     yield pa.RecordBatch.from_arrays([pa.array(cell), pa.array(n.astype(np.int64))], ["cell", "n"])
 
     counted = ruled.where(~fifth).mapInArrow(count, "cell bigint, n bigint").groupBy("cell").agg(F.sum("n").alias("n")).toPandas()

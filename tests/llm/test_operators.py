@@ -91,7 +91,7 @@ def test_quality_held_out(spark):
 
 def test_quality_edges(spark, docs, none):
     labels = spark.createDataFrame([(1, 1), (1, 1), (5, 0), (6, 1), (6, 0), (None, 1), (7, None)], "doc_id bigint, quality int")
-    model = quality.fit(docs, labels, most_chars=10_000_000)
+    model = quality.fit(docs, labels)
     s = [r[0] for r in docs.select(quality.score(model, F.col("text"))).collect()]
     assert all(0 <= x <= 1 for x in s) and s[3] == s[4] and s[0] > s[5]
     assert quality.fit(none, labels).scores(["x", None]).tolist() == [0.5, 0.5]
@@ -108,14 +108,12 @@ def test_language_code_lengths():
     trees = language.train({"a": ["abababab" * 20], "b": ["acacacac" * 20]}, order=2)
     texts = [b"abababab", b"acac", b"", "€".encode(), b"ab" * 700_000]
     one = np.stack([trees.batch([t])[0] for t in texts])
-    assert np.allclose(one[1:4], trees.batch(texts)[1:4], atol=15) and one[0][0] < one[0][1] and one[1][1] < one[1][0]
+    assert (one == trees.batch(texts)).all() and one[0][0] < one[0][1] and one[1][1] < one[1][0]
     assert trees.predict(["abab", None, "12 !", "acac"])[0] == ["a", "und", "und", "b"]
     assert language.train({}).predict(["x"])[0] == ["und"]
-    # the frozen tables hold exact PPM costs: in context "ab" only "a" follows
-    s = trees.alphabet[np.frombuffer(b"ab", np.uint8)]
-    state = trees.step[trees.step[s[0]] * trees.symbols + s[1]]
-    n = 79
-    assert abs(trees.cost[state * trees.symbols + s[0], 0] - np.log2((n + 2) / n)) < 0.05
+    # exact PPM costs: in context "ab" only "a" follows, 79 times
+    cost = trees.trees[0].cost(language._grams([b"aba"], 2)[2:])
+    assert abs(cost[0] - np.log2(80 / 79)) < 1e-9
 
 
 def test_url_rules(spark):
@@ -183,7 +181,7 @@ def test_fingerprint(spark, tiny, docs, none):
         assert got["edited_sha256"][i] == hashlib.sha256((x[: len(x) - k] + texts[(i + 1) % len(texts)][:k]).encode()).hexdigest()
     assert got.groupby([hashlib.sha256(x.encode()).hexdigest() for x in texts])["fingerprint"].nunique().max() == 1 and got["fingerprint"].nunique() == len(set(texts))
     assert got["near_edited"].mean() > 0.6 and got["near_next"].mean() < 0.1
-    assert fingerprint.with_next(docs, []).count() == len(ROWS) and fingerprint.with_next(none, []).count() == 0
+    assert fingerprint.with_next(docs).count() == len(ROWS) and fingerprint.with_next(none).count() == 0
     assert fingerprint.trees(docs).where("level = 'root'").count() == len(ROWS)
 
 

@@ -52,3 +52,20 @@ def test_letters_outside_ascii_are_told_apart(spark):
     model = urls.fit(spark.createDataFrame(rows, "url string, accepted int"))
     good, bad = model.differences(["http://b.net/é", "http://b.net/ü"])
     assert good > 0 > bad
+
+
+def test_the_ratio_separates_unruled_urls(spark):
+    """Hosts that no rule covers are judged by the likeness of their paths to ruled ones."""
+    rows = [(i, f"http://h{i}.{'org' if i % 2 else 'com/de'}/{'guide/page' if i % 2 else 'cheap/deal'}-{i}") for i in range(400)]
+    rows += [(1000 + i, f"http://new{i}.net/{'guide/page' if i % 2 else 'cheap/deal'}-{i}") for i in range(100)]
+    got = urls.judge(spark.createDataFrame(rows, "page_id bigint, url string")).where("page_id >= 1000").collect()
+    assert len(got) == 100 and all(r["rule"] is None for r in got)
+    assert sum((r["verdict"] == "allow") == bool(r["page_id"] % 2) for r in got) > 95
+
+
+def test_very_long_urls(spark):
+    long = "http://a.org/" + "x/é?" * 100_000
+    rows = [(1, long), (2, long), (3, "http://b.com/de/1"), (4, "http://c.net/" + "y" * 300_000), (None, "://"), (None, None)]
+    got = {(r["page_id"], r["host"]): r for r in urls.judge(spark.createDataFrame(rows, "page_id bigint, url string").selectExpr("*", "1 as host", "2 as ruled")).collect()}
+    assert len(got) == 5 and got[1, "a.org"]["path"] == got[2, "a.org"]["path"] == "/x/é" and got[4, "c.net"]["verdict"] in ("allow", "block")
+    assert got[1, "a.org"]["score"] == got[2, "a.org"]["score"]
