@@ -13,7 +13,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from routeatlas.plans.expand import PLANE
+from routeatlas.plans.expand import LAYER, PLANE
 from routeatlas.plans.policy import Policy
 from routeatlas.plans.relational import PolicyData
 
@@ -53,8 +53,24 @@ class Graph:
                 return False
         return True
 
-    def solve(self, dst: int, prefix: int | None, das: int) -> Iterator[tuple]:
+    def solve(self, dst: int, prefix: int | None, das: int, asked: frozenset[int] | None = None) -> Iterator[tuple]:
+        """Labels of one destination: of all nodes, or of the asked ones only.
+
+        With asked nodes, planes that hold none of them are not entered (nothing leads out of them), and the search
+        ends when each asked node of the highest plane it is asked in has its label.
+        """
         p = self.policy
+        planes = None if asked is None else {n // PLANE for n in asked} | {0}
+        open_ = None
+        if asked is not None:
+            best = {}
+            for n in asked:
+                if n in self.asn or n == dst:
+                    best[n % LAYER] = max(best.get(n % LAYER, n), n)
+            open_ = set(best.values())
+            if not open_:
+                return
+        early = int(p.exit == "early")
         by_next = p.label_key == "node_next_as"
         # a label: (worse, exit, pending, latency, path, next_as, as_path)
         pool: dict[tuple[int, int], dict[tuple, tuple]] = {(0, 0): {(dst, None): (0, 0, 0, 0, (dst,), None, (das,))}}
@@ -89,14 +105,21 @@ class Graph:
                     continue
                 settled[key] = label
                 new.append((node, label))
-                yield (dst, prefix, das, node, self.asn.get(node, das), cls, hops, label[0], label[1], label[2], label[3], label[5], list(label[6]), list(label[4]))
+                if asked is None or node in asked:
+                    yield (dst, prefix, das, node, self.asn.get(node, das), cls, hops, label[0], label[1], label[2], label[3], label[5], list(label[6]), list(label[4]))
+                    if open_ is not None:
+                        open_.discard(node)
+                        if not open_:
+                            return
                 worse, exit_us, pending, latency, path, nxt, as_path = label
                 for v, us, kind, ecls in self.into.get(node, ()):
+                    if planes is not None and v // PLANE not in planes:
+                        continue
                     if kind == 0:
-                        c = (worse, exit_us + us, pending, latency + us, (v, *path), nxt, as_path)
+                        c = (worse, exit_us + us * early, pending, latency + us, (v, *path), nxt, as_path)
                         heapq.heappush(heap, (_cost(c), v, c))
                     elif kind == 1 and self.allowed(self.asn[v], self.asn[node], nxt, das, prefix, as_path):
-                        c = (0, exit_us + us, pending + 1, latency + us, (v, *path), self.asn[node], (self.asn[v], *as_path))
+                        c = (0, exit_us + us * early, pending + 1, latency + us, (v, *path), self.asn[node], (self.asn[v], *as_path))
                         if max(cls, ecls) == cls:
                             heapq.heappush(heap, (_cost(c), v, c))
                         else:
@@ -105,6 +128,8 @@ class Graph:
                 if hops + pending + 1 > p.max_hops:
                     continue
                 for v, us, kind, ecls in self.into.get(node, ()):
+                    if planes is not None and v // PLANE not in planes:
+                        continue
                     if kind == 2 and self.allowed(self.asn[v], self.asn[node], nxt, das, prefix, as_path):
                         offer((max(cls, ecls), hops + pending + 1), v, (0, 0, 0, latency + us, (v, *path), self.asn[node], (self.asn[v], *as_path)))
 
@@ -127,6 +152,7 @@ def load(edges: DataFrame, policy: Policy, data: PolicyData) -> Graph:
 
 
 def solve(edges: DataFrame, dsts: DataFrame, policy: Policy, data: PolicyData, parts: int | None = None) -> DataFrame:
+    """Labels of dsts (dst, prefix, das[, asked]); asked: the nodes whose labels are wanted, null or absent: all."""
     spark = edges.sparkSession
     graph = spark.sparkContext.broadcast(load(edges, policy, data))
     n = parts or int(spark.conf.get("spark.sql.shuffle.partitions"))
@@ -134,12 +160,13 @@ def solve(edges: DataFrame, dsts: DataFrame, policy: Policy, data: PolicyData, p
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         names = [c.split()[0] for c in SCHEMA.split(", ")]
         for b in batches:
-            for dst, prefix, das in zip(b["dst"], b["prefix"], b["das"], strict=True):
-                rows = list(graph.value.solve(int(dst), None if pd.isna(prefix) else int(prefix), int(das)))
+            for dst, prefix, das, asked in zip(b["dst"], b["prefix"], b["das"], b["asked"], strict=True):
+                wanted = None if asked is None else frozenset(int(n) for n in asked)
+                rows = list(graph.value.solve(int(dst), None if pd.isna(prefix) else int(prefix), int(das), wanted))
                 out = pd.DataFrame(rows, columns=names)
                 out["next_as"] = out["next_as"].astype("Int32")
                 out["prefix"] = out["prefix"].astype("Int64")
                 yield out
 
-    cols = dsts.select(F.col("dst").cast("long").alias("dst"), F.col("prefix").cast("long").alias("prefix"), F.col("das").cast("int").alias("das"))
+    cols = dsts.select(F.col("dst").cast("long").alias("dst"), F.col("prefix").cast("long").alias("prefix"), F.col("das").cast("int").alias("das"), (F.col("asked") if "asked" in dsts.columns else F.lit(None)).cast("array<bigint>").alias("asked"))
     return cols.repartition(n, "dst").mapInPandas(run, SCHEMA)

@@ -23,6 +23,12 @@ def cluster_of(node: Column) -> Column:
     return F.pmod(node, F.lit(LAYER))
 
 
+def plane_of(owner: Column, policy: Policy) -> Column:
+    """0 for links towards destinations, else the plane of the source that saw the link."""
+    own = (owner + 1).cast("long") if policy.from_src_scope == "own" else F.lit(1).cast("long")
+    return F.when(owner.isNull(), F.lit(0).cast("long")).otherwise(own)
+
+
 def start_node(source: Column, policy: Policy, plane: Column) -> Column:
     return node_id(plane, 1 if policy.layered else 0, source)
 
@@ -33,7 +39,7 @@ def up_down(links: DataFrame, rel: DataFrame | None, policy: Policy, late: DataF
     A link to a provider leads up to up, to a customer down to down, to a peer up to down; siblings and links inside an AS
     keep the layer; each cluster leads from up to down for free.
     """
-    base = links.select("u", "v", "as_u", "as_v", F.round(F.col("latency_ms") * 1000).cast("long").alias("us"), (F.coalesce("owner", F.lit(-1)) + 1).cast("long").alias("plane") if "owner" in links.columns else F.lit(0).cast("long").alias("plane"))
+    base = links.select("u", "v", "as_u", "as_v", F.round(F.col("latency_ms") * 1000).cast("long").alias("us"), plane_of(F.col("owner"), policy).alias("plane") if "owner" in links.columns else F.lit(0).cast("long").alias("plane"))
     if not policy.planes:
         base = base.withColumn("plane", F.lit(0).cast("long"))
     if not policy.directed:

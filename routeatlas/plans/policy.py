@@ -12,7 +12,9 @@ class Policy:
     export: 'none', 'valley_free' (up and down layers) or 'triples' (observed runs of three ASes).
     prefer: 'none', 'relationship' (customer, peer, provider) or 'observed' (stored preferences at equal length).
     planes: answer from the source's own links first. directed: use links only as observed (else both ways).
-    providers: 'none', 'as', 'prefix' (falls back to the AS). label_key: 'node' or 'node_next_as' (a node keeps
+    providers: 'none', 'as', 'prefix' (falls back to the AS). exit: 'early' (hot potato: distance to the AS's exit before
+    anything else) or 'none' (whole latency alone). from_src_scope: 'own' (a source's plane holds its own traces) or 'all' (one
+    plane of all sources' traces). label_key: 'node' or 'node_next_as' (a node keeps
     one label for each next AS, so a check further back can't be masked by the best one).
     """
 
@@ -21,6 +23,8 @@ class Policy:
     triple_min_degree: int = 5
     prefer: str = "observed"
     planes: bool = True
+    exit: str = "early"
+    from_src_scope: str = "own"
     directed: bool = True
     providers: str = "prefix"
     label_key: str = "node"

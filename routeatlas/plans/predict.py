@@ -25,13 +25,17 @@ class Atlas:
 
 
 def labels(atlas: Atlas, dsts: DataFrame, policy: Policy, solver: str | None = None) -> DataFrame:
-    """Solve every distinct destination once; all sources share the result. dsts: (dst[, prefix])."""
+    """Solve every distinct destination once; all sources share the result. dsts: (dst[, prefix][, src]); with src only the sources' labels are made."""
     edges = expand.up_down(atlas.links, atlas.data.relationships, policy, atlas.data.late)
     from routeatlas.functions.lineage import written
 
     edges = written(edges)
     has = dsts if "prefix" in dsts.columns else dsts.withColumn("prefix", F.lit(None).cast("long"))
-    asked = has.select("dst", "prefix").distinct().join(atlas.clusters.select(F.col("cluster").alias("dst"), F.col("asn").alias("das")), "dst")
+    keys = has.select("dst", "prefix").distinct()
+    if "src" in has.columns:
+        starts = [start_of(F.col("src"), policy, own).cast("long") for own in ([True, False] if policy.planes else [False])]
+        keys = has.groupBy("dst", "prefix").agg(F.flatten(F.collect_set(F.array(*starts))).alias("asked"))
+    asked = keys.join(atlas.clusters.select(F.col("cluster").alias("dst"), F.col("asn").alias("das")), "dst")
     how = solver or policy.solver
     if how == "auto":
         named = edges.sparkSession.conf.get("routeatlas.solver", "auto")
@@ -39,20 +43,30 @@ def labels(atlas: Atlas, dsts: DataFrame, policy: Policy, solver: str | None = N
     return (broadcast if how == "broadcast" else relational).solve(edges, asked, policy, atlas.data)
 
 
+def start_of(source: Column, policy: Policy, own: bool) -> Column:
+    """The node where a source's search ends: in its own plane or in the common one."""
+    return expand.start_node(source, policy, expand.plane_of(source, policy) if own else F.lit(0))
+
+
 def pick_start(labels_: DataFrame, pairs: DataFrame, policy: Policy) -> DataFrame:
     """pairs (src, dst, ...) with the label at the source's own plane, else at the common one; unreached pairs keep nulls and a reason."""
-    best = labels_.groupBy("dst", "node").agg(F.min(F.struct("cls", "hops", "worse", "exit_us", "pending", "latency_us", "path", "as_path")).alias("l")) if policy.label_key == "node_next_as" else labels_.select("dst", "node", F.struct("cls", "hops", "worse", "exit_us", "pending", "latency_us", "path", "as_path").alias("l"))
-    common = pairs.withColumn("node", expand.start_node(F.col("src"), policy, F.lit(0)))
-    met = common.join(best.withColumnRenamed("l", "common"), ["dst", "node"], "left").drop("node")
+    if "prefix" in pairs.columns:
+        labels_, pairs = labels_.withColumn("__p", F.coalesce("prefix", F.lit(-1))), pairs.withColumn("__p", F.coalesce("prefix", F.lit(-1)).cast("long"))
+    else:
+        labels_, pairs = labels_.withColumn("__p", F.lit(0)), pairs.withColumn("__p", F.lit(0))
+    at = ["dst", "__p", "node"]
+    best = labels_.groupBy(*at).agg(F.min(F.struct("cls", "hops", "worse", "exit_us", "pending", "latency_us", "path", "as_path")).alias("l")) if policy.label_key == "node_next_as" else labels_.select(*at, F.struct("cls", "hops", "worse", "exit_us", "pending", "latency_us", "path", "as_path").alias("l"))
+    common = pairs.withColumn("node", start_of(F.col("src"), policy, False))
+    met = common.join(best.withColumnRenamed("l", "common"), at, "left").drop("node")
     if policy.planes:
-        met = met.withColumn("node", expand.start_node(F.col("src"), policy, F.col("src") + 1)).join(best.withColumnRenamed("l", "own"), ["dst", "node"], "left").drop("node")
+        met = met.withColumn("node", start_of(F.col("src"), policy, True)).join(best.withColumnRenamed("l", "own"), at, "left").drop("node")
     else:
         met = met.withColumn("own", F.lit(None).cast(best.schema["l"].dataType))
     l = F.coalesce("own", "common")
     out = met.withColumn("l", l).withColumn("plane_used", F.when(F.col("own").isNotNull(), "FROM_SRC").when(F.col("common").isNotNull(), "TO_DST"))
     path = clusters_of(F.col("l.path"))
     return out.select(
-        *pairs.columns, path.alias("path"), F.col("l.as_path").alias("as_path"), (F.col("l.latency_us") / 1000.0).alias("latency_ms"), (F.col("l.hops") + F.col("l.pending")).alias("as_hops"), "plane_used",
+        *[c for c in pairs.columns if c != "__p"], path.alias("path"), F.col("l.as_path").alias("as_path"), (F.col("l.latency_us") / 1000.0).alias("latency_ms"), (F.col("l.hops") + F.col("l.pending")).alias("as_hops"), "plane_used",
         F.when(F.col("l").isNull(), "unreached").alias("reason"),
     )
 

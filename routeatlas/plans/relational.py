@@ -15,7 +15,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from routeatlas.functions.lineage import cut
+from routeatlas.functions.lineage import cut, written
 from routeatlas.plans.expand import PLANE, closure
 from routeatlas.plans.policy import Policy
 from routeatlas.sources.tables import small
@@ -89,7 +89,7 @@ def _relaxed(labels: DataFrame, edges: DataFrame, policy: Policy, data: PolicyDa
     cand = met.select(
         "dst", "prefix", "das", F.col("from").alias("node"), F.col("from_as").alias("asn"), F.greatest("cls", "ecls").alias("cls"),
         F.when(late, F.col("hops")).otherwise(F.col("hops") + F.col("pending") + 1).alias("hops"), F.lit(0).alias("worse"),
-        F.when(late, F.col("exit_us") + F.col("us")).otherwise(F.lit(0).cast("long")).alias("exit_us"), F.when(late, F.col("pending") + 1).otherwise(0).alias("pending"),
+        F.when(late, F.col("exit_us") + F.col("us") * (1 if policy.exit == "early" else 0)).otherwise(F.lit(0).cast("long")).alias("exit_us"), F.when(late, F.col("pending") + 1).otherwise(0).alias("pending"),
         (F.col("latency_us") + F.col("us")).alias("latency_us"), F.col("as_w").alias("next_as"), F.concat(F.array("from_as"), "as_path").alias("as_path"), F.concat(F.array("from"), "path").alias("path"),
         "as_w", F.col("next_as").alias("beyond"), "kind",
     )
@@ -110,8 +110,9 @@ def _preferred(seeds: DataFrame, data: PolicyData) -> DataFrame:
 
 
 def solve(edges: DataFrame, dsts: DataFrame, policy: Policy, data: PolicyData, parts: int | None = None) -> DataFrame:
-    """Labels of every node that reaches a destination: KEEP columns. dsts: (dst, prefix, das), dst a cluster.
+    """Labels of every node that reaches a destination: KEEP columns. dsts: (dst, prefix, das[, asked]), dst a cluster.
 
+    With asked (an array of nodes) only these come back, and of the sources' planes only theirs are entered: nothing leads out of one.
     Driver work per level: the next level's number and whether anything is left.
     """
     spark = edges.sparkSession
@@ -122,10 +123,21 @@ def solve(edges: DataFrame, dsts: DataFrame, policy: Policy, data: PolicyData, p
         F.col("dst").cast("long").alias("dst"), F.col("prefix").cast("long").alias("prefix"), F.col("das").cast("int").alias("das"), F.col("dst").cast("long").alias("node"), F.col("das").cast("int").alias("asn"), F.lit(0).alias("cls"), F.lit(0).alias("hops"), F.lit(0).alias("worse"),
         F.lit(0).cast("long").alias("exit_us"), F.lit(0).alias("pending"), F.lit(0).cast("long").alias("latency_us"), F.lit(None).cast("int").alias("next_as"), F.array(F.col("das").cast("int")).alias("as_path"), F.array(F.col("dst").cast("long")).alias("path"),
     )
+    entered = wanted = None
+    if "asked" in dsts.columns:
+        wanted = written(dsts.select(F.col("dst").cast("long").alias("dst"), F.explode("asked").alias("node")).distinct())
+        entered = wanted.select("dst", F.floor(F.col("node") / PLANE).alias("plane")).where("plane > 0").distinct()
+    early = F.lit(1 if policy.exit == "early" else 0)
     pool = cut(seeds.repartition(n, "dst"))
     settled: DataFrame | None = None
     has_late = data.late is not None and policy.late_exit and not edges.where("kind = 1").isEmpty()
 
+    def allowed(rows: DataFrame) -> DataFrame:
+        if entered is None:
+            return rows
+        plane = F.floor(F.col("node") / PLANE)
+        return rows.where(plane == 0).unionByName(rows.withColumn("plane", plane).where("plane > 0").join(small(entered), ["dst", "plane"], "left_semi").drop("plane"))
+
     def same_keys(a: DataFrame, b: DataFrame) -> Column:
         on = F.lit(True)
         for k in keys:
@@ -145,10 +157,10 @@ def solve(edges: DataFrame, dsts: DataFrame, policy: Policy, data: PolicyData, p
         while True:
             met = front.withColumnRenamed("node", "at").join(near.withColumnRenamed("node", "at"), "at")
             far = met.select(
-                "dst", "prefix", "das", F.col("from").alias("node"), "asn", "cls", "hops", "worse", (F.col("exit_us") + F.col("us")).alias("exit_us"), "pending", (F.col("latency_us") + F.col("us")).alias("latency_us"),
+                "dst", "prefix", "das", F.col("from").alias("node"), "asn", "cls", "hops", "worse", (F.col("exit_us") + F.col("us") * early).alias("exit_us"), "pending", (F.col("latency_us") + F.col("us")).alias("latency_us"),
                 "next_as", "as_path", F.concat("way", "path").alias("path"),
             )
-            rows = front.select(*KEEP).unionByName(far.select(*KEEP))
+            rows = front.select(*KEEP).unionByName(allowed(far.select(*KEEP)))
             if level is not None:
                 rows = rows.unionByName(level)
             if settled is not None:
@@ -184,4 +196,6 @@ def solve(edges: DataFrame, dsts: DataFrame, policy: Policy, data: PolicyData, p
         pool = pool.join(s, same_keys(pool, s), "left_anti")
         # one candidate for each way on is enough
         pool = cut(pool.groupBy("dst", "node", "prefix", "next_as", "cls", "hops").agg(F.min(_key()).alias("m")).select("dst", "node", "m.*").select(*KEEP).repartition(n, "dst"))
-    return settled if settled is not None else seeds.limit(0)
+    if settled is None:
+        return seeds.limit(0)
+    return settled if wanted is None else settled.join(wanted, ["dst", "node"], "left_semi").select(*KEEP)
