@@ -32,8 +32,8 @@ def replica(cands: DataFrame, by: str = "latency", alpha: float = 0.5, seed: int
 
 
 def prune(cands: DataFrame, k: int, keys: tuple[str, ...] = ("client",)) -> DataFrame:
-    """The k candidates of least predicted latency, for parallel transfer."""
-    return cands.withColumn("rank", F.row_number().over(W.partitionBy(*keys).orderBy("latency_ms", "replica"))).where(F.col("rank") <= k)
+    """The k candidates of least predicted latency, for parallel transfer; those without a prediction are left out."""
+    return cands.where("latency_ms is not null").withColumn("rank", F.row_number().over(W.partitionBy(*keys).orderBy("latency_ms", "replica"))).where(F.col("rank") <= k)
 
 
 def relay_candidates(calls: DataFrame, hosts: DataFrame, legs: DataFrame) -> DataFrame:

@@ -140,19 +140,20 @@ def preferences(ap: DataFrame, ratio: float = 3.0, same_length: bool = True, dis
     return both.where(F.col("n") >= ratio * F.col("n_rev"))
 
 
-def late_exit_pairs(crossings: DataFrame, inside: DataFrame, margin: int = 1, least: int = 2) -> DataFrame:
+def late_exit_pairs(crossings: DataFrame, inside: DataFrame, margin: int = 1, least: int = 2, clear_ms: float = 0.0) -> DataFrame:
     """(a, b): AS pairs that choose their crossing jointly rather than at the nearest exit.
 
     crossings: (as_a, as_b, u, egress, ingress, z, latency): observed crossing and final cluster z in b, with every
     other known crossing of the pair joined here. inside: (v, w, ms) distances within ASes. A crossing is informative
-    if the early and the joint choice differ; it votes for the one it equals.
+    if the early and the joint choice differ, each better than the other by more than clear_ms in its own measure; it votes for the one it equals.
     """
     seen = crossings.select("as_a", "as_b", "u", "egress", "ingress", "z").distinct()
     known = crossings.select("as_a", "as_b", F.col("egress").alias("e"), F.col("ingress").alias("i"), "latency").distinct()
     opts = seen.join(known, ["as_a", "as_b"])
     opts = opts.join(inside.select(F.col("v").alias("u"), F.col("w").alias("e"), F.col("ms").alias("d1")), ["u", "e"]).join(inside.select(F.col("v").alias("i"), F.col("w").alias("z"), F.col("ms").alias("d2")), ["i", "z"])
     key = ["as_a", "as_b", "u", "egress", "ingress", "z"]
-    best = opts.groupBy(*key).agg(F.min(F.struct("d1", "e", "i")).alias("early"), F.min(F.struct((F.col("d1") + F.col("latency") + F.col("d2")).alias("t"), "e", "i")).alias("joint"))
-    told = best.where("early.e <> joint.e")
+    t = F.col("d1") + F.col("latency") + F.col("d2")
+    best = opts.groupBy(*key).agg(F.min(F.struct("d1", "e", "i", t.alias("t"))).alias("early"), F.min(F.struct(t.alias("t"), "e", "i", "d1")).alias("joint"))
+    told = best.where("early.e <> joint.e").where((F.col("joint.d1") - F.col("early.d1") >= clear_ms) & (F.col("early.t") - F.col("joint.t") >= clear_ms))
     votes = told.groupBy(F.col("as_a").alias("a"), F.col("as_b").alias("b")).agg(F.count_if(F.col("egress") == F.col("joint.e")).alias("late"), F.count_if(F.col("egress") == F.col("early.e")).alias("early"), F.count(F.lit(1)).alias("n"))
     return votes.where((F.col("n") >= least) & (F.col("late") >= F.col("early") + margin)).select("a", "b", "late", "early")

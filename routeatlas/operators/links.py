@@ -62,12 +62,16 @@ def latency_by_difference(hops: DataFrame, symmetric: DataFrame | None = None) -
     return pairs.groupBy("u", "v").agg(F.median(F.greatest((F.col("r1") - F.col("r0")) / 2, F.lit(0.0))).alias("latency_ms"), F.count(F.lit(1)).alias("n"))
 
 
-def symmetric_links(hops: DataFrame) -> DataFrame:
-    """Links u->v on a trace src->dst whose reverse is on the trace dst->src with the same clusters."""
+def symmetric_traces(hops: DataFrame) -> DataFrame:
+    """Hops of traces src->dst for which there is a trace dst->src over the same clusters."""
     sets = hops.groupBy("trace_id").agg(F.min_by("cluster", "pos").alias("s"), F.max_by("cluster", "pos").alias("d"), F.array_sort(F.collect_set("cluster")).alias("set"))
     back = sets.select(F.col("s").alias("d"), F.col("d").alias("s"), "set").distinct()
-    both = sets.join(back, ["s", "d", "set"], "left_semi").select("trace_id")
-    pairs = steps(hops.join(both, "trace_id", "left_semi")).select("u", "v").distinct()
+    return hops.join(sets.join(back, ["s", "d", "set"], "left_semi").select("trace_id"), "trace_id", "left_semi")
+
+
+def symmetric_links(hops: DataFrame) -> DataFrame:
+    """Links u->v on a trace src->dst whose reverse is on the trace dst->src with the same clusters."""
+    pairs = steps(symmetric_traces(hops)).select("u", "v").distinct()
     return pairs.join(pairs.select(F.col("v").alias("u"), F.col("u").alias("v")), ["u", "v"], "left_semi")
 
 

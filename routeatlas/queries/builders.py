@@ -169,8 +169,10 @@ def triples(spark, d):
     return asgraph.triples(_as_hops(spark, d))
 
 
+#: dist(a, d, dist): hops between ASes, enough for the full mesh of the supplier traces.
+_NEAR = "dist AS (SELECT a, a AS d, 0 AS dist FROM (SELECT DISTINCT a FROM adjacency) UNION ALL SELECT a, b, 1 FROM adjacency UNION ALL SELECT DISTINCT x.a, y.b, 2 FROM adjacency x JOIN adjacency y ON x.b = y.a WHERE x.a <> y.b AND NOT EXISTS (SELECT 1 FROM adjacency z WHERE z.a = x.a AND z.b = y.b))"
 _PREF = f"""{A}, {ADJ}, p AS (SELECT trace_id, apos, asn AS a1, lead(asn) OVER w AS took, count(*) OVER (PARTITION BY trace_id) AS n, last_value(asn) OVER (PARTITION BY trace_id ORDER BY apos ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS d, list(asn) OVER (PARTITION BY trace_id ORDER BY apos ROWS UNBOUNDED PRECEDING) AS passed FROM ashops WINDOW w AS (PARTITION BY trace_id ORDER BY apos)),
-dist AS (SELECT a, a AS d, 0 AS dist FROM (SELECT DISTINCT a FROM adjacency) UNION ALL SELECT a, b, 1 FROM adjacency UNION ALL SELECT DISTINCT x.a, y.b, 2 FROM adjacency x JOIN adjacency y ON x.b = y.a WHERE x.a <> y.b AND NOT EXISTS (SELECT 1 FROM adjacency z WHERE z.a = x.a AND z.b = y.b)),
+{_NEAR},
 v AS (SELECT a1, took AS better, x.b AS worse, count(*) AS n FROM p JOIN adjacency x ON x.a = a1 JOIN dist s ON s.a = x.b AND s.d = p.d WHERE took IS NOT NULL AND x.b <> took AND NOT list_contains(passed, x.b) AND s.dist = p.n - apos - 1 GROUP BY ALL)
 SELECT v.a1, v.better, v.worse, v.n, coalesce(r.n, 0) AS n_rev FROM v LEFT JOIN v r ON v.a1 = r.a1 AND v.better = r.worse AND v.worse = r.better WHERE v.n >= 3 * coalesce(r.n, 0)"""
 

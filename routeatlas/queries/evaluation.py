@@ -18,11 +18,14 @@ from routeatlas.operators.prefix import mixed
 from routeatlas.plans import broadcast, expand, predict, relational
 from routeatlas.plans.policy import BASE, PLAIN, PRESETS
 from routeatlas.plans.relational import PolicyData
-from routeatlas.queries.builders import P, planted_relations
+from routeatlas.queries import world_sql as S
+from routeatlas.queries.builders import _NEAR, _PREF, TRI, P, planted_relations
 from routeatlas.queries.registry import query
 from routeatlas.sources import planted
 from routeatlas.sources.tables import table
 
+_PREF_W3 = "WITH RECURSIVE " + _PREF[_PREF.index("p AS (SELECT trace_id") :].replace(_NEAR, S.DISTANCE)
+
 # ---- route search -------------------------------------------------------------------------------
 
 
@@ -40,18 +43,18 @@ def _labels(spark, d, policy, how=broadcast) -> DataFrame:
     return how.solve(edges, dsts, policy, data)
 
 
-@query("base_labels_w3")
+@query("base_labels_w3", S.BASE)
 def base_labels(spark, d):
     return _labels(spark, d, BASE).select("dst", "node", "cls", "hops", "exit_us", "pending", "latency_us", "next_as")
 
 
-@query("base_labels_relational")
+@query("base_labels_relational", S.BASE)
 def base_labels_relational(spark, d):
     """The same labels by rounds of joins, for every destination."""
     return _labels(spark, d, BASE, relational).select("dst", "node", "cls", "hops", "exit_us", "pending", "latency_us", "next_as")
 
 
-@query("late_exit_labels")
+@query("late_exit_labels", S.LATE_LABELS)
 def late_exit_labels(spark, d):
     """Labels that differ between late exit and early exit everywhere."""
     key = ["dst", "node", "hops", "exit_us", "pending"]
@@ -59,7 +62,7 @@ def late_exit_labels(spark, d):
     return late.exceptAll(_labels(spark, d, predict.with_fewer(BASE, late_exit=False)).select(*key))
 
 
-@query("phased_labels")
+@query("phased_labels", S.PHASES)
 def phased_labels(spark, d):
     """How many nodes each phase (customer, peer, provider routes) reaches for the first time."""
     return base_labels(spark, d).groupBy("cls", "hops").agg(F.count(F.lit(1)).alias("nodes"))
@@ -108,26 +111,16 @@ def latency_shortest(spark, d):
     return simple.latency_shortest(ln, planted.clusters(spark, d).select(F.col("cluster").alias("dst")))
 
 
-@query("early_stop_levels")
+@query("early_stop_levels", S.EARLY_STOP)
 def early_stop_levels(spark, d):
     lab = _labels(spark, d, BASE)
     return predict.asked_first(lab, context(spark, d).validation).groupBy("level").agg(F.count(F.lit(1)).alias("destinations"))
 
 
-@query("late_exit_pairs")
+@query("late_exit_pairs", S.LATE_EXIT)
 def late_exit_pairs(spark, d):
-    """AS pairs inferred to choose crossings jointly, from the planted traces."""
-    c = context(spark, d)
-    w = W.partitionBy("trace_id").orderBy("pos")
-    full = W.partitionBy("trace_id", "asn")
-    h = c.hops.withColumn("first_c", F.min_by("cluster", "pos").over(full)).withColumn("last_c", F.max_by("cluster", "pos").over(full))
-    x = h.select("trace_id", F.col("asn").alias("as_a"), F.lead("asn").over(w).alias("as_b"), F.col("first_c").alias("u"), F.col("cluster").alias("egress"), F.lead("cluster").over(w).alias("ingress"), F.lead("last_c").over(w).alias("z")).where("as_b is not null and as_a <> as_b")
-    ln = planted.links(spark, d)
-    x = x.join(ln.select(F.col("u").alias("egress"), F.col("v").alias("ingress"), F.col("latency_ms").alias("latency")), ["egress", "ingress"])
-    same = ln.where("as_u = as_v").select(F.col("u").alias("v"), F.col("v").alias("w"), F.round(F.col("latency_ms") * 1000).cast("long").alias("us"), F.lit(0).alias("kind"), F.lit(0).alias("ecls"))
-    near = expand.closure(same).select("v", "w", (F.col("us") / 1000.0).alias("ms"))
-    own = c.clusters.select(F.col("cluster").alias("v"), F.col("cluster").alias("w"), F.lit(0.0).alias("ms"))
-    return asgraph.late_exit_pairs(x, near.unionByName(own))
+    """AS pairs inferred to choose crossings jointly, from the traces and measured latencies; these the atlas uses."""
+    return context(spark, d).late_pairs()
 
 
 # ---- accuracy -----------------------------------------------------------------------------------
@@ -147,27 +140,43 @@ def as_exact_by_preset(spark, d):
 
 
 def _spliced(c, improved: bool = False) -> DataFrame:
-    key = f"splice {improved}"
-    if key not in c._pred:
-        a = c.atlas.data
-        extra = (a.triples, a.preferences) if improved else ()
-        c._pred[key] = written(splice.predict(c.validation, c.out_hops(), c.in_hops(), *extra))
-    return c._pred[key]
+    """Splices of the validation pairs, forward."""
+
+    def make() -> DataFrame:
+        extra = (c.atlas.data.triples, c.atlas.data.preferences) if improved else ()
+        return splice.predict(c.validation, c.out_hops(), c.in_hops(), *extra)
+
+    return c.kept(f"splice {improved}", make)
+
+
+def _spliced_both(c) -> DataFrame:
+    """(src, dst, splice_ms, splice_loss): forward and reverse splices together; null where either is missing."""
+
+    def make() -> DataFrame:
+        back = splice.predict(c.validation.select(F.col("dst").alias("src"), F.col("src").alias("dst")), c.out_hops(), c.in_hops())
+        sides = []
+        for p, names in ((_spliced(c), ("src", "dst", "f")), (written(back), ("dst", "src", "b"))):
+            loss = predict.loss_of(p, c.atlas.links, ["src", "dst"])
+            sides.append(p.select("src", "dst", "latency_ms").join(loss, ["src", "dst"], "left").select(F.col("src").alias(names[0]), F.col("dst").alias(names[1]), F.col("latency_ms").alias(f"{names[2]}_ms"), F.coalesce("loss", F.lit(0.0)).alias(f"{names[2]}_loss")))
+        met = c.validation.join(sides[0], ["src", "dst"], "left").join(sides[1], ["src", "dst"], "left")
+        return met.select("src", "dst", (F.col("f_ms") + F.col("b_ms")).alias("splice_ms"), (1 - (1 - F.col("f_loss")) * (1 - F.col("b_loss"))).alias("splice_loss"), F.col("f_ms").alias("splice_fwd_ms"), F.col("b_ms").alias("splice_back_ms"))
 
+    return c.kept("splice both", make)
 
-@query("splice")
+
+@query("splice", S.SPLICE)
 def splice_paths(spark, d):
     s = _spliced(context(spark, d))
     return s.select("src", "dst", F.array_join(F.col("as_path").cast("array<string>"), "-").alias("as_path"), "n_as", "latency_ms")
 
 
-@query("splice_improved")
+@query("splice_improved", S.improved(TRI, _PREF_W3))
 def splice_improved(spark, d):
     s = _spliced(context(spark, d), True)
     return s.select("src", "dst", F.array_join(F.col("as_path").cast("array<string>"), "-").alias("as_path"), "n_as", "latency_ms")
 
 
-@query("splice_loss")
+@query("splice_loss", S.SPLICE_LOSS)
 def splice_loss(spark, d):
     """Loss along the spliced paths from the measured links."""
     c = context(spark, d)
@@ -192,30 +201,30 @@ def as_valley_free(spark, d):
     return acc.crossJoin(inside)
 
 
-@query("coverage_gap")
+@query("coverage_gap", S.COVERAGE)
 def coverage_gap(spark, d):
     c = context(spark, d)
     return M.coverage_gap(c.truth, c.atlas.links)
 
 
 def _rtt_estimates(c) -> DataFrame:
-    """(src, dst, real_ms, full_ms, splice_ms, coord_ms, real_loss, full_loss, splice_loss) of the validation pairs."""
-    if "rtt" not in c._pred:
-        t = c.truth.select("src", "dst", (F.col("latency_ms") + F.col("back_ms")).alias("real_ms"), (1 - (1 - F.col("loss")) * (1 - F.col("back_loss"))).alias("real_loss"), F.col("loss").alias("real_fwd_loss"))
-        full = c.round_trips("full").select("src", "dst", F.col("rtt_ms").alias("full_ms"), F.col("loss").alias("full_loss"), F.col("fwd_loss").alias("full_fwd_loss"), "fwd_ms")
-        sp = _spliced(c).select("src", "dst", (2 * F.col("latency_ms")).alias("splice_ms"))
-        spl = predict.loss_of(_spliced(c), c.atlas.links, ["src", "dst"]).select("src", "dst", F.col("loss").alias("splice_loss"))
+    """(src, dst, real_ms, full_ms, splice_ms, coord_ms, real_loss, full_loss, splice_loss) of the validation pairs, all of round trips."""
+
+    def make() -> DataFrame:
+        t = c.truth.select("src", "dst", (F.col("latency_ms") + F.col("back_ms")).alias("real_ms"), (1 - (1 - F.col("loss")) * (1 - F.col("back_loss"))).alias("real_loss"))
+        full = c.round_trips("full").select("src", "dst", F.col("rtt_ms").alias("full_ms"), F.col("loss").alias("full_loss"))
         est = simple.coordinate_latency(c.validation, _coordinates(c)).select("src", "dst", F.col("est_ms").alias("coord_ms"))
-        out = t.join(full, ["src", "dst"], "left").join(sp, ["src", "dst"], "left").join(spl, ["src", "dst"], "left").join(est, ["src", "dst"], "left")
-        c._pred["rtt"] = written(out)
-    return c._pred["rtt"]
+        return t.join(full, ["src", "dst"], "left").join(_spliced_both(c), ["src", "dst"], "left").join(est, ["src", "dst"], "left")
+
+    return c.kept("rtt", make)
 
 
 def _coordinates(c) -> DataFrame:
-    if "coords" not in c._pred:
-        ends = c.hops.groupBy("trace_id").agg(F.first("src").alias("i"), F.first("dst").alias("j"), F.max("rtt").alias("rtt"))
-        c._pred["coords"] = simple.coordinates(ends.select("i", "j", "rtt"), rounds=10)
-    return c._pred["coords"]
+    def make() -> DataFrame:
+        ends = c.hops.groupBy("trace_id").agg(F.first("src").alias("i"), F.first("dst").alias("j"), F.max_by("rtt", "pos").alias("rtt"))
+        return simple.coordinates(ends.select("i", "j", "rtt"), rounds=10)
+
+    return c.kept("coords", make)
 
 
 def _stacked(c, real: str, names: dict[str, str]) -> DataFrame:
@@ -239,7 +248,8 @@ def latency_error_cdf_fine(spark, d):
 
 @query("loss_error_cdf")
 def loss_error_cdf(spark, d):
-    s = _stacked(context(spark, d), "real_loss", {"full": "full_loss"}).unionByName(_stacked(context(spark, d), "real_fwd_loss", {"splice": "splice_loss"}).withColumnRenamed("real_fwd_loss", "real_loss"))
+    """Errors of round-trip loss: both predictors compose the same measured link losses along both directions."""
+    s = _stacked(context(spark, d), "real_loss", {"full": "full_loss", "splice": "splice_loss"})
     return M.error_quantiles(s, "estimate", "real_loss", ("technique",), 0.1)
 
 
@@ -277,7 +287,7 @@ def coordinates_fit(spark, d):
     return out
 
 
-@query("path_stationarity")
+@query("path_stationarity", S.STATIONARY)
 def path_stationarity(spark, d):
     """Shares of vantage pairs whose path of the next day is at least so similar."""
     c = context(spark, d)
@@ -287,7 +297,7 @@ def path_stationarity(spark, d):
     return M.shares(written(M.between_days(one, two)))
 
 
-@query("planted_delta")
+@query("planted_delta", S.DELTA)
 def planted_delta(spark, d):
     """Delta of link loss between two days, both ways of counting a change."""
     a, b = (planted.links(spark, d, k).select("u", "v", "loss") for k in (1, 2))
@@ -298,7 +308,7 @@ def planted_delta(spark, d):
     return out
 
 
-@query("forwarding_accuracy")
+@query("forwarding_accuracy", S.FORWARD)
 def forwarding_accuracy(spark, d):
     """The explicit forwarding table: entries, and how often walking it gives the true path."""
     c = context(spark, d)
@@ -499,7 +509,7 @@ def tcp_throughput(spark, d):
     return x.select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", F.round(throughput(F.col("l_quantity") * 4, F.col("l_discount")), 3).alias("bytes_s"))
 
 
-@query("measured_links")
+@query("measured_links", S.MEASURED)
 def measured_links(spark, d):
     """Planted links the atlas measured, with the error of their latency: symmetric differencing, then the rest."""
     c = context(spark, d)
@@ -510,21 +520,32 @@ def measured_links(spark, d):
 
 @query("peeled_links")
 def peeled_links(spark, d):
-    """Links whose latency is solved from paths with one unknown link."""
+    """Links whose latency is solved from paths with one unknown link: half the RTT of symmetric routes less their known links."""
     c = context(spark, d)
-    st = L.steps(c.hops).select("trace_id", "u", "v")
-    total = c.hops.groupBy("trace_id").agg(F.max("true_ms").alias("total_ms"))
-    known = L.latency_by_difference(c.hops, L.symmetric_links(c.hops)).select("u", "v", "latency_ms")
-    return L.peel(st.join(total, "trace_id"), known, 4).select("u", "v", F.round("latency_ms", 6).alias("latency_ms"))
+    h = L.symmetric_traces(c.hops)
+    total = h.groupBy("trace_id").agg((F.max_by("rtt", "pos") / 2).alias("total_ms"))
+    return L.peel(L.steps(h).select("trace_id", "u", "v").join(total, "trace_id"), L.latency_by_difference(c.hops, _often(c)), 4).select("u", "v", F.round("latency_ms", 6).alias("latency_ms"))
+
+
+def _often(c) -> DataFrame:
+    """Links that at least three symmetric traces cross: what peeling starts from."""
+    st = L.steps(L.symmetric_traces(c.hops)).groupBy("u", "v").agg(F.count(F.lit(1)).alias("n"))
+    return st.where("n >= 3").select("u", "v")
+
+
+def rtt_steps(hops: DataFrame) -> DataFrame:
+    """hops with rtt_step: half the RTT difference to the hop before, not below 0."""
+    w = W.partitionBy("trace_id").orderBy("pos")
+    return hops.withColumn("rtt_step", F.greatest((F.col("rtt") - F.lag("rtt").over(w)) / 2, F.lit(0.0)))
 
 
 @query("outlier_links")
 def outlier_links(spark, d):
+    """Links that only one source saw, with RTT steps far from the usual ones between the same ASes."""
     from routeatlas.operators.traces import outliers
 
     c = context(spark, d)
-    own = c.out_hops().withColumn("rtt_step", F.col("true_ms"))
-    return outliers(own, c.atlas.links.where("owner is null"), 8.0)
+    return outliers(rtt_steps(c.out_hops()), c.atlas.links.where("owner is null"), 8.0)
 
 
 @query("udtf_paths")

@@ -68,7 +68,10 @@ def stream_static_regions(spark, d):
     return _run(spark, e.join(F.broadcast(n), "k").select("event_id", "n_name"), "append")
 
 
-@query("state_ewma_batch")
+_EWMA = "WITH e AS (SELECT user_id % 10 AS path, ts, event_id, (event_type = 'error')::INT::DOUBLE AS l FROM events), g AS (SELECT path, list(l ORDER BY ts, event_id) AS x, count(*) AS n FROM e GROUP BY path) SELECT path, round(list_reduce(x, lambda a, b: a + 0.125::DOUBLE * (b - a)), 6) AS loss, n FROM g"
+
+
+@query("state_ewma_batch", _EWMA)
 def state_ewma_batch(spark, d):
     """Exponentially weighted loss of each path, as the stateful stream leaves it."""
     return S.path_state_batch(S.probes(spark.read.parquet(f"{d}/events.parquet")))

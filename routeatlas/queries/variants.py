@@ -11,16 +11,17 @@ from routeatlas.experiments import context
 from routeatlas.metrics import paths as M
 from routeatlas.operators import asgraph
 from routeatlas.operators.traces import outliers
-from routeatlas.queries.builders import planted_relations
-from routeatlas.queries.evaluation import _coordinates, _detours, _relays, _rtt_estimates, _stacked
+from routeatlas.queries import world_sql as S
+from routeatlas.queries.builders import _REL, planted_relations
+from routeatlas.queries.evaluation import _coordinates, _detours, _relays, _rtt_estimates, _stacked, rtt_steps
 from routeatlas.queries.registry import query
 
 
-@query("splice_latency")
+@query("splice_latency", S.SPLICE_LATENCY)
 def splice_latency(spark, d):
     """Round-trip latency of the spliced paths against the planted one, pair by pair; no estimate where nothing splices."""
     r = _rtt_estimates(context(spark, d))
-    return r.select("src", "dst", *[F.round(c, 6).alias(c) for c in ("real_ms", "splice_ms")], F.round(F.abs(F.col("splice_ms") - F.col("real_ms")), 6).alias("error"))
+    return r.select("src", "dst", *[F.round(c, 6).alias(c) for c in ("real_ms", "splice_ms", "splice_fwd_ms", "splice_back_ms")], F.round(F.abs(F.col("splice_ms") - F.col("real_ms")), 6).alias("error"))
 
 
 @query("coordinates_by_prefix")
@@ -60,7 +61,7 @@ def detour_nearest_entry(spark, d):
     return got.unionByName(choose.recover(ranked, up, 1).withColumn("strategy", F.lit("disjoint")))
 
 
-@query("relationships_merged")
+@query("relationships_merged", S.merged("WITH " + _REL[_REL.index("pr AS (") :]))
 def relationships_merged(spark, d):
     """How often inferred relationships, then those merged with the true ones of tier-1 ASes, equal the planted kind."""
     c = context(spark, d)
@@ -77,9 +78,10 @@ def outlier_clients(spark, d):
     """Links flagged a client, where every third client is planted as faulty: it skips every second hop and tells tenfold latency."""
     c = context(spark, d)
     faulty = F.pmod(F.dense_rank().over(W.orderBy("src")), F.lit(3)) == 0
-    clients = c.out_hops().select("src").distinct().withColumn("faulty", faulty)
-    own = c.out_hops().join(F.broadcast(clients), "src").where("not faulty or pos % 2 = 1")
-    own = own.withColumn("rtt_step", F.when(F.col("faulty"), 10 * F.col("true_ms")).otherwise(F.col("true_ms")))
+    clients = c.validation.select("src").distinct().withColumn("faulty", faulty)
+    held = c.validation.select("src").distinct()
+    own = c.out_hops().join(held, "src", "left_semi").join(F.broadcast(clients), "src").where("not faulty or pos % 2 = 1")
+    own = rtt_steps(own.withColumn("rtt", F.when(F.col("faulty"), 10 * F.col("rtt")).otherwise(F.col("rtt"))))
     flagged = outliers(own, c.atlas.links.where("owner is null"), 8.0).select("src", "u", "v").distinct().groupBy("src").agg(F.count(F.lit(1)).alias("flagged"))
     return clients.join(flagged, "src", "left").select("src", "faulty", F.coalesce("flagged", F.lit(0)).cast("long").alias("flagged"))
 

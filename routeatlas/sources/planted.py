@@ -246,10 +246,11 @@ def truth(spark: SparkSession, w: World, pairs: DataFrame) -> DataFrame:
 
 
 def protocol(spark: SparkSession, sf_dir: str, targets: int = TARGETS, sources: int = HELD_OUT) -> DataFrame:
-    """(src, dst, use): 'validate' and 'own' pairs of the held-out sources, 'vantage' pairs of all other stubs.
+    """(src, dst, use): 'validate' and 'own' pairs of the held-out sources, 'vantage' pairs of all other stubs, 'host' pairs of everybody else.
 
     Sources are the first clusters of stubs with AS number divisible by 3. Each validates on `targets` destinations drawn
-    at random and measures as many others itself.
+    at random and measures as many others itself. Every other cluster is a host that takes part: it measures `targets`
+    drawn destinations of its own, but never the reverse of a validated pair.
     """
     c = written(clusters(spark, sf_dir))
     firsts = c.where("asn >= 30 and rank = 1").select(F.col("cluster").alias("src"), "asn")
@@ -261,7 +262,19 @@ def protocol(spark: SparkSession, sf_dir: str, targets: int = TARGETS, sources:
     drawn = pairs.withColumn("r", F.row_number().over(w)).where(F.col("r") <= 2 * targets)
     drawn = drawn.select("src", "dst", F.when(F.col("r") <= targets, "validate").otherwise("own").alias("use"))
     vantage = others.crossJoin(F.broadcast(dst)).where("src <> dst").select("src", "dst", F.lit("vantage").alias("use"))
-    return drawn.unionByName(vantage)
+    back = drawn.where("use = 'validate'").select(F.col("dst").alias("src"), F.col("src").alias("dst"))
+    hosts = c.select(F.col("cluster").alias("src")).join(held.select("src"), "src", "left_anti").crossJoin(F.broadcast(dst)).where("src <> dst").join(back, ["src", "dst"], "left_anti")
+    hosts = hosts.withColumn("r", F.row_number().over(w)).where(F.col("r") <= targets).select("src", "dst", F.lit("host").alias("use"))
+    return drawn.unionByName(vantage).unionByName(hosts)
+
+
+def probes(spark: SparkSession, sf_dir: str, seen: DataFrame, day: int = 1, sent: int = 100, observers: int = 2) -> DataFrame:
+    """(u, v, observer, lost): what `observers` get back of `sent` probes each over links (u, v), drawn by the planted loss."""
+    real = links(spark, sf_dir, day).select("u", "v", "loss")
+    each = seen.select("u", "v").distinct().join(real, ["u", "v"]).select("u", "v", "loss", F.explode(F.sequence(F.lit(0), F.lit(observers - 1))).alias("observer"))
+    each = each.select("u", "v", "loss", "observer", F.explode(F.sequence(F.lit(1), F.lit(sent))).alias("i"))
+    draw = mixed((F.col("u") * 4099 + F.col("v") * 613 + F.col("observer") * 131071 + F.col("i") * 7919) % 2147483647, 51) % 10007 / 10007.0
+    return each.select("u", "v", "observer", (draw < F.col("loss")).alias("lost"))
 
 
 #: The topology in SQL, as the head of a WITH clause.
