@@ -21,6 +21,7 @@
    dealt into blocks of about `BLOCK` classes, and each pair of blocks is a join key of its own.
 Every comparison first uses a parity bitmap of the full sets, whose differing bits never exceed the symmetric
 difference: an exact bound, so of the pairs that can't be linked hardly any leaves a join.
+Joins whose sides all grow with the table (postings, bitmaps) are merge joins at every size, so the plan is the same one however many texts there are.
 
 Defined results: null or wordless texts have an empty set, link with nothing and are their
 own class; a text of fewer than k words is one shingle; the classes of rows that share a doc_id are in one
@@ -38,9 +39,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from routeatlas.functions.lineage import scratch, written
+from routeatlas.functions.lineage import rows_within, scratch, written
 from routeatlas.llm.words import NONBLANK, Words, mix, shingle_sets, slices, utf8
 from routeatlas.operators.components import connected_components
+from routeatlas.sources.tables import BROADCAST_ROWS
 
 COORDS, MATCHES, WIDTH = 48, 15, 2
 #: Classes of one posting that the exhaustive pass compares under one join key.
@@ -93,7 +95,7 @@ def prefix_postings(classes: DataFrame, coords: int, matches: int) -> DataFrame:
     """(token, node, size, typical): each class under its rarest shared postings."""
     posted = classes.select("node", F.posexplode("sig").alias("at", "value")).select("node", F.xxhash64("at", "value").alias("token"))
     shared = posted.groupBy("token").agg(F.count(F.lit(1)).alias("freq")).where("freq > 1")
-    met = posted.join(shared, "token")
+    met = posted.join(shared.hint("merge"), "token")
     kept = met.groupBy("node").agg(
         F.array_sort(F.collect_list(F.struct("freq", "token"))).alias("all"), F.sum(F.log2("freq")).alias("typical")
     ).where(F.size("all") >= matches)
@@ -146,12 +148,17 @@ def _apart(x: Column, y: Column) -> Column:
     return F.aggregate(F.zip_with(x, y, lambda p, q: F.bit_count(p.bitwiseXOR(q))), F.lit(0), lambda acc, v: acc + v)
 
 
-def _may_reach(na: Column, nb: Column, folds: tuple[Column, Column], odds: tuple[Column, Column], similarity: float) -> Column:
-    """Whether two sets can be similar enough, by their sizes, then the folded bitmaps, then the full ones: each bound is exact."""
+def _quick(na: Column, nb: Column, folds: tuple[Column, Column], similarity: float) -> Column:
+    """Whether two sets can be similar enough by their sizes and the folded bitmaps: exact bounds."""
     need = round(100 * similarity)
-    near = lambda apart: (100 + need) * apart <= (100 - need) * (na + nb)
-    quick = sum((F.bit_count(F.get(folds[0], F.lit(i)).bitwiseXOR(F.get(folds[1], F.lit(i)))) for i in range(8)), F.lit(0))
-    return (F.least(na, nb) * 100 >= F.greatest(na, nb) * need) & near(quick) & near(_apart(*odds))
+    apart = sum((F.bit_count(F.get(folds[0], F.lit(i)).bitwiseXOR(F.get(folds[1], F.lit(i)))) for i in range(8)), F.lit(0))
+    return (F.least(na, nb) * 100 >= F.greatest(na, nb) * need) & ((100 + need) * apart <= (100 - need) * (na + nb))
+
+
+def _may_reach(na: Column, nb: Column, odds: tuple[Column, Column], similarity: float) -> Column:
+    """The same by the full bitmaps."""
+    need = round(100 * similarity)
+    return (100 + need) * _apart(*odds) <= (100 - need) * (na + nb)
 
 
 def _agreement(x: Column, y: Column) -> Column:
@@ -160,12 +167,13 @@ def _agreement(x: Column, y: Column) -> Column:
 
 def _compared(pairs: DataFrame, classes: DataFrame, matches: int, similarity: float) -> DataFrame:
     """pairs that may reach the similarity and agree on enough coordinates, with how far apart they are at least."""
-    one = classes.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("odd").alias("oa"), F.col("fold").alias("fa"), F.col("sig").alias("sa"))
-    two = classes.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("odd").alias("ob"), F.col("fold").alias("fb"), F.col("sig").alias("sb"))
-    met = pairs.join(one, "a")
-    near = _may_reach(F.col("na"), F.col("nb"), (F.col("fa"), F.col("fb")), (F.col("oa"), F.col("ob")), similarity) & (_agreement(F.col("sa"), F.col("sb")) >= matches)
-    met = met.join(two, (met["b"] == two["b"]) & near).drop(two["b"])
-    return met.withColumn("apart", _apart(F.col("oa"), F.col("ob")) / (F.col("na") + F.col("nb"))).drop("na", "nb", "oa", "ob", "fa", "fb", "sa", "sb")
+    side = lambda c, *cols: classes.select(F.col("node").alias(c), *[F.col(x).alias(f"{x}_{c}") for x in cols])
+    # sizes and folded bitmaps first: few pairs go on to carry the full bitmaps and signatures
+    quick = _quick(F.col("n_a"), F.col("n_b"), (F.col("fold_a"), F.col("fold_b")), similarity)
+    met = pairs.join(side("a", "n", "fold"), "a").join(side("b", "n", "fold"), "b").where(quick).drop("fold_a", "fold_b")
+    near = _may_reach(F.col("n_a"), F.col("n_b"), (F.col("odd_a"), F.col("odd_b")), similarity) & (_agreement(F.col("sig_a"), F.col("sig_b")) >= matches)
+    met = met.join(side("a", "odd", "sig").hint("merge"), "a").join(side("b", "odd", "sig").hint("merge"), "b").where(near)
+    return met.select(*pairs.columns, (_apart(F.col("odd_a"), F.col("odd_b")) / (F.col("n_a") + F.col("n_b"))).alias("apart"))
 
 
 def agreeing(pairs: DataFrame, classes: DataFrame, matches: int, similarity: float) -> DataFrame:
@@ -207,23 +215,21 @@ def agreeing_best(pairs: DataFrame, classes: DataFrame, tried: DataFrame, matche
 
 
 def _all_between(posts: DataFrame, member: DataFrame, classes: DataFrame, tried: DataFrame, matches: int, similarity: float) -> DataFrame:
-    """Every untried pair of one posting and two components that agrees on enough coordinates, made once, at its first common token."""
+    """Every untried pair of one posting and two components that agrees on enough coordinates."""
     labelled, big = _mixed(posts, member)
-    every = posts.groupBy("node").agg(F.array_sort(F.collect_list("token")).alias("tokens"))
     left = labelled.join(big.select("token"), "token")
-    held = every.join(left.select("node").distinct(), "node").join(classes.select("node", "n", "odd", "fold", "sig"), "node")
     # blocks of a posting: a row meets every block, its own included, under the unordered pair of the two
     blocks = left.groupBy("token").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
-    left = written(left.join(blocks, "token").join(held, "node").withColumn("own", F.pmod(F.xxhash64(F.lit(31), "node"), F.col("blocks")).cast("int")))
+    left = left.select("token", "node", "comp").join(blocks, "token").join(classes.select("node", "n", "fold"), "node").withColumn("own", F.pmod(F.xxhash64(F.lit(31), "node"), F.col("blocks")).cast("int"))
+    left = written(left)
     left = left.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     left = left.withColumns({"lo": F.least("own", "other"), "hi": F.greatest("own", "other")})
-    x, y = (left.select("token", "lo", "hi", *[F.col(c).alias(f"{c}_{s}") for c in ("node", "comp", "own", "tokens", "n", "odd", "fold", "sig")]) for s in "xy")
+    x, y = (left.select("token", "lo", "hi", *[F.col(c).alias(f"{c}_{s}") for c in ("node", "comp", "own", "n", "fold")]) for s in "xy")
     on = (x["token"] == y["token"]) & (x["lo"] == y["lo"]) & (x["hi"] == y["hi"]) & ((x["lo"] == x["hi"]) | (F.col("own_x") != F.col("own_y")))
     on = on & (F.col("node_x") < F.col("node_y")) & (F.col("comp_x") != F.col("comp_y"))
-    on = on & _may_reach(F.col("n_x"), F.col("n_y"), (F.col("fold_x"), F.col("fold_y")), (F.col("odd_x"), F.col("odd_y")), similarity)
-    on = on & (_agreement(F.col("sig_x"), F.col("sig_y")) >= matches) & (F.element_at(F.array_intersect("tokens_x", "tokens_y"), 1) == x["token"])
-    met = x.join(y, on).select(F.col("node_x").alias("a"), F.col("node_y").alias("b"))
-    return met.join(tried, ["a", "b"], "left_anti")
+    met = x.join(y, on & _quick(F.col("n_x"), F.col("n_y"), (F.col("fold_x"), F.col("fold_y")), similarity))
+    pairs = met.select(F.col("node_x").alias("a"), F.col("node_y").alias("b")).distinct().join(tried, ["a", "b"], "left_anti")
+    return agreeing(written(pairs), classes, matches, similarity)
 
 
 def confirm(pairs: DataFrame, texts: DataFrame, k: int, similarity: float) -> DataFrame:
@@ -247,6 +253,10 @@ def confirm(pairs: DataFrame, texts: DataFrame, k: int, similarity: float) -> Da
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1)], ["a", "b"])
 
     kind = texts.schema["node"].dataType.simpleString()
+    nodes = written(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct())
+    if rows_within(nodes, BROADCAST_ROWS):
+        # few texts are asked for: the others aren't shuffled
+        texts = texts.join(F.broadcast(nodes), "node", "left_semi")
     met = pairs.join(texts.select(F.col("node").alias("a"), F.col("text").alias("ta")), "a")
     met = met.join(texts.select(F.col("node").alias("b"), F.col("text").alias("tb")), "b").select("a", "b", "ta", "tb")
     return met.mapInArrow(run, f"a {kind}, b {kind}")
@@ -274,9 +284,9 @@ def near_duplicates(
         worded = signed.where("n > 0").select("doc_id", "n", "h1", "h2").join(classes.select("h1", "h2", "n", "node"), ["h1", "h2", "n"], "left")
         rows = written(worded.select("doc_id", "n", "node").unionByName(signed.where("n = 0").select("doc_id", "n", F.lit(None).cast("long").alias("node"))))
         posts = written(prefix_postings(classes, coords, matches))
-        nodes = written(classes.select("node", "doc_id", "text_hash").join(posts.select("node").distinct(), "node"))
-        texts = candidate_texts(docs, nodes, id_col, text_col)
-        cands = written(classes.select("node", "n", "sig").join(odd_sketches(texts, k), "node"))
+        nodes = written(classes.select("node", "doc_id", "text_hash", "n", "sig").join(posts.select("node").distinct().hint("merge"), "node"))
+        texts = candidate_texts(docs, nodes.select("node", "doc_id", "text_hash"), id_col, text_col)
+        cands = written(nodes.select("node", "n", "sig").join(odd_sketches(texts, k).hint("merge"), "node"))
 
         centre = posts.groupBy("token").agg(F.max_by("node", F.struct("typical", -F.col("node"))).alias("c1"), F.min("node").alias("c2"), F.count(F.lit(1)).alias("m")).where("m > 1")
         star = posts.join(centre, "token").select("node", F.explode(F.array("c1", "c2")).alias("c")).where("node <> c")
