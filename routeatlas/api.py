@@ -50,6 +50,15 @@ class PathAtlas:
         more = replace(self.atlas, links=self.atlas.links.unionByName(rows, allowMissingColumns=True), clusters=clusters)
         return PathAtlas(self.spark, more, self.prefixes, self.prefix_clusters)
 
+    def serve(self, answers: str, policy: Policy = PRESETS["full"]):
+        """A foreachBatch function for a stream of (src, dst, ...) requests of hosts without an atlas: answers go to Parquet by batch, once each."""
+
+        def answer(batch: DataFrame, batch_id: int) -> None:
+            got = self.query(batch, policy).select("src", "dst", "path", "as_path", "rtt_ms", "loss", "reason")
+            batch.join(got, ["src", "dst"], "left").write.mode("overwrite").parquet(f"{answers}/batch={batch_id}")
+
+        return answer
+
     def register(self, prefix: str = "atlas") -> None:
         """Temp views of all datasets, and the table function predict_path(src, dst) for LATERAL joins.
 

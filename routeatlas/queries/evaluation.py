@@ -94,7 +94,7 @@ def round_trip(spark, d):
     return r.select("src", "dst", F.round("rtt_ms", 6).alias("rtt_ms"), F.round("loss", 6).alias("loss"), "as_hops", "plane_used")
 
 
-@query("pointer_walk")
+@query("pointer_walk", S.WALK)
 def pointer_walk(spark, d):
     """Paths unrolled by following next nodes, which equal the carried ones."""
     lab = written(_labels(spark, d, PLAIN))

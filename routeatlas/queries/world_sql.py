@@ -167,24 +167,30 @@ def improved(triples: str, preferences: str) -> str:
 # ---- the base predictor's labels --------------------------------------------------------------------
 
 
-def labels(late: bool = True, name: str = "lb", rounds: int = 26) -> str:
+def labels(late: bool = True, name: str = "lb", rounds: int = 26, plain: bool = False) -> str:
     """name(dst, node, l): the best label of every (layer, cluster) towards every cluster, from the best ones of its neighbours.
 
+    plain: no layers, classes or checks.
+
     Costs only grow along a route, so rounds of best responses end in the one solution that a search by cost finds.
     """
     us, step = "CAST(round(latency_ms * 1000) AS BIGINT)", f"CASE WHEN l.as_u = l.as_v THEN 0 WHEN {late} AND (least(l.as_u, l.as_v), greatest(l.as_u, l.as_v)) IN ({_LATE}) THEN 1 ELSE 2 END"
     up = 1 << 32
+    edges = f"SELECT u + x.a * {up} AS v, v + x.b * {up} AS w, as_u AS av, as_v AS aw, us, step, CASE said WHEN 'provider' THEN 2 WHEN 'peer' THEN 1 ELSE 0 END AS ecls FROM {name}_l JOIN (VALUES ('inside', 1, 1), ('inside', 0, 0), ('provider', 1, 1), ('customer', 0, 0), ('peer', 1, 0)) x(s, a, b) ON x.s = said UNION ALL SELECT cluster + {up}, cluster, asn, asn, 0, 0, 0 FROM clusters"
+    if plain:
+        edges = f"SELECT u AS v, v AS w, as_u AS av, as_v AS aw, us, step, 0 AS ecls FROM {name}_l"
     return f"""{name}_r AS (SELECT a, b, kind FROM adj UNION ALL SELECT b, a, CASE kind WHEN 'provider' THEN 'customer' ELSE kind END FROM adj),
 {name}_l AS (SELECT l.u, l.v, l.as_u, l.as_v, min({us}) AS us, any_value({step}) AS step, any_value(CASE WHEN l.as_u = l.as_v THEN 'inside' ELSE r.kind END) AS said FROM plinks l LEFT JOIN {name}_r r ON r.a = l.as_v AND r.b = l.as_u GROUP BY ALL),
-{name}_e AS (SELECT u + x.a * {up} AS v, v + x.b * {up} AS w, as_u AS av, as_v AS aw, us, step, CASE said WHEN 'provider' THEN 2 WHEN 'peer' THEN 1 ELSE 0 END AS ecls FROM {name}_l JOIN (VALUES ('inside', 1, 1), ('inside', 0, 0), ('provider', 1, 1), ('customer', 0, 0), ('peer', 1, 0)) x(s, a, b) ON x.s = said UNION ALL SELECT cluster + {up}, cluster, asn, asn, 0, 0, 0 FROM clusters),
+{name}_e AS ({edges}),
 {name}_it(it, dst, node, l) AS (SELECT 0, cluster, cluster, {{'cls': 0, 'hops': 0, 'exit': 0::BIGINT, 'pend': 0, 'lat': 0::BIGINT, 'len': 1, 'path': [cluster], 'nx': NULL::INT, 'ases': [asn]}} FROM clusters UNION ALL
  SELECT it + 1, dst, node, min(l) FROM (SELECT it, dst, node, l FROM {name}_it WHERE dst = node UNION ALL
   SELECT r.it, r.dst, e.v, {{'cls': greatest(r.l.cls, e.ecls), 'hops': CASE e.step WHEN 2 THEN r.l.hops + r.l.pend + 1 ELSE r.l.hops END, 'exit': CASE e.step WHEN 2 THEN 0 ELSE r.l.exit + e.us END, 'pend': CASE e.step WHEN 0 THEN r.l.pend WHEN 1 THEN r.l.pend + 1 ELSE 0 END, 'lat': r.l.lat + e.us, 'len': r.l.len + 1, 'path': list_prepend(e.v, r.l.path), 'nx': CASE e.step WHEN 0 THEN r.l.nx ELSE e.aw END, 'ases': CASE e.step WHEN 0 THEN r.l.ases ELSE list_prepend(e.av, r.l.ases) END}}
-  FROM {name}_it r JOIN {name}_e e ON e.w = r.node WHERE e.v <> r.dst AND (e.step = 0 OR NOT list_contains(r.l.ases, e.av))) o WHERE it < {rounds} GROUP BY it, dst, node),
+  FROM {name}_it r JOIN {name}_e e ON e.w = r.node WHERE e.v <> r.dst AND ({"true" if plain else "e.step = 0 OR NOT list_contains(r.l.ases, e.av)"})) o WHERE it < {rounds} GROUP BY it, dst, node),
 {name} AS (SELECT dst, node, l FROM {name}_it WHERE it = {rounds})"""
 
 
 BASE = f"{HEAD}, {labels()} SELECT dst, node, l.cls AS cls, l.hops AS hops, l.exit AS exit_us, l.pend AS pending, l.lat AS latency_us, l.nx AS next_as FROM lb"
 LATE_LABELS = f"{HEAD}, {labels()}, {labels(False, 'eb')} SELECT dst, node, l.hops AS hops, l.exit AS exit_us, l.pend AS pending FROM lb EXCEPT ALL SELECT dst, node, l.hops, l.exit, l.pend FROM eb"
+WALK = f"{HEAD}, {PAIRS}, {labels(False, plain=True)} SELECT v.src, v.dst, lb.l.len AS clusters FROM valid v JOIN lb ON lb.dst = v.dst AND lb.node = v.src"
 PHASES = f"{HEAD}, {labels()} SELECT l.cls AS cls, l.hops AS hops, count(*) AS nodes FROM lb GROUP BY ALL"
 EARLY_STOP = f"{HEAD}, {PAIRS}, {labels()}, f AS (SELECT v.src, v.dst, min(lb.l.hops) AS hops FROM valid v JOIN lb ON lb.dst = v.dst AND lb.node % {1 << 32} = v.src GROUP BY ALL), m AS (SELECT dst, max(hops) AS level FROM f GROUP BY dst) SELECT level, count(*) AS destinations FROM m GROUP BY level"

@@ -60,12 +60,15 @@ def errors_with_views(events: DataFrame, within: str = "INTERVAL 10 MINUTES") ->
 
 
 class PathState(StatefulProcessor):
-    """Exponentially weighted loss of a path and whether it is in an outage; idle state expires by TTL."""
+    """Exponentially weighted loss of a path and whether it is in an outage; with idle_ms idle state expires."""
 
     ALPHA = 0.125
 
+    def __init__(self, idle_ms: int | None = None):
+        self.idle_ms = idle_ms
+
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.state = handle.getValueState("ewma", "loss double, n bigint, open boolean", 86_400_000 * 40)
+        self.state = handle.getValueState("ewma", "loss double, n bigint, open boolean", self.idle_ms)
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
         loss, n, is_open = self.state.get() if self.state.exists() else (0.0, 0, False)
@@ -81,9 +84,12 @@ class PathState(StatefulProcessor):
         pass
 
 
-def path_state(p: DataFrame) -> DataFrame:
-    """Updates (path, loss, n, open) from a probe stream (needs the RocksDB state store)."""
-    return p.groupBy("path").transformWithStateInPandas(PathState(), "path bigint, loss double, n bigint, open boolean", "Update", "None")
+def path_state(p: DataFrame, idle_ms: int | None = None) -> DataFrame:
+    """Updates (path, loss, n, open) from a probe stream (needs the RocksDB state store).
+
+    With idle_ms state is kept by processing time: such a stream goes on until it is stopped.
+    """
+    return p.groupBy("path").transformWithStateInPandas(PathState(idle_ms), "path bigint, loss double, n bigint, open boolean", "Update", "None" if idle_ms is None else "ProcessingTime")
 
 
 def path_state_batch(p: DataFrame) -> DataFrame:
@@ -102,6 +108,20 @@ def run_once(stream_df: DataFrame, name: str, mode: str, checkpoint: str, path:
     return spark.read.parquet(path) if path else spark.table(name)
 
 
+def apply_deltas(store: str, first: DataFrame, keys: list[str]):
+    """A foreachBatch function that applies delta rows (op, keys, values) to the last version of a Parquet atlas that began as `first`.
+
+    Each batch writes the version of its id from the one before, so a repeated batch overwrites the same version: idempotent.
+    """
+    from routeatlas.operators import delta
+
+    def fold(batch: DataFrame, batch_id: int) -> None:
+        old = first if batch_id == 0 else batch.sparkSession.read.parquet(f"{store}/version={batch_id - 1}")
+        delta.apply(old, batch, keys).write.mode("overwrite").parquet(f"{store}/version={batch_id}")
+
+    return fold
+
+
 def upsert(store: str, keys: list[str]):
     """A foreachBatch function that folds (keys, value, batch order) rows into versions of a Parquet atlas.
 
