@@ -293,6 +293,19 @@ def op3_benchmark_decontamination(spark, sf_dir: str) -> DataFrame:
     )
 
 
+_WORDS = r"coalesce(regexp_extract_all(translate({text}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+'), []::VARCHAR[])"
+#: Every run of words of a window's length in every document, looked up among the windows.
+OP3_SQL = f"""WITH i AS (SELECT coalesce(CAST(item_id AS VARCHAR), 'null') AS item, {_WORDS.format(text='text')} AS w FROM benchmark),
+win AS (SELECT DISTINCT item, least(len(w), {WINDOW}) AS n, array_to_string(w[p.range:p.range + least(len(w), {WINDOW}) - 1], ' ') AS said FROM i, range(1, 100000) p WHERE len(w) > 0 AND p.range <= len(w) - least(len(w), {WINDOW}) + 1),
+d AS (SELECT doc_id, {_WORDS.format(text='text')} AS w FROM documents),
+run AS (SELECT doc_id, n, p, array_to_string(w[p:p + n - 1], ' ') AS said FROM (SELECT doc_id, w, n, unnest(range(1, len(w) - n + 2)) AS p FROM d, (SELECT DISTINCT n FROM win))),
+hit AS (SELECT r.doc_id, r.n, r.p, x.item FROM run r JOIN win x ON x.n = r.n AND x.said = r.said),
+cov AS (SELECT doc_id, count(DISTINCT q) AS n_hit FROM (SELECT doc_id, unnest(range(p, p + n)) AS q FROM hit) GROUP BY doc_id),
+who AS (SELECT doc_id, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS items FROM (SELECT DISTINCT doc_id, item FROM hit) GROUP BY doc_id)
+SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(items, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AND 20 * coalesce(n_hit, 0) >= len(w) AS contaminated
+FROM d LEFT JOIN cov USING (doc_id) LEFT JOIN who USING (doc_id)"""
+
+
 def by_hand(texts: list[str | None], items: list[tuple[object, str | None]], window: int = WINDOW) -> list[tuple[int, int, int, str, bool]]:
     """The same judgement by plain search, for tests."""
     import re

@@ -320,4 +320,15 @@ def near_duplicates(
 
 def op9_minhash_neardup(spark, sf_dir: str) -> DataFrame:
     """Two-word shingles at 0.8 over all documents (contract of operator 9)."""
-    return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"), k=2)
+    return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"), k=2).drop("links")
+
+
+#: All pairs of distinct sets of like size, whole sets intersected.
+OP9_SQL = r"""WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+s AS (SELECT doc_id, list_sort(list_distinct(CASE WHEN len(w) >= 2 THEN list_transform(range(1, len(w)), lambda p: w[p] || ' ' || w[p + 1]) ELSE w END)) AS s FROM d),
+c AS (SELECT s, min(doc_id) AS a FROM s WHERE len(s) > 0 GROUP BY s),
+p AS (SELECT x.a, y.a AS b, len(list_intersect(x.s, y.s)) AS k, len(x.s) + len(y.s) AS n FROM c x JOIN c y ON x.a < y.a AND 100 * least(len(x.s), len(y.s)) >= 80 * greatest(len(x.s), len(y.s))),
+l AS (SELECT a, b FROM p WHERE 100 * k >= 80 * (n - k) UNION SELECT b, a FROM p WHERE 100 * k >= 80 * (n - k)),
+r(a, b) AS (SELECT a, a FROM c UNION SELECT r.a, l.b FROM r JOIN l ON l.a = r.b),
+m AS (SELECT a, min(b) AS root FROM r GROUP BY a)
+SELECT s.doc_id, CAST(len(s.s) AS BIGINT) AS n_shingles, coalesce(m.root, s.doc_id) AS component_id, coalesce(m.root, s.doc_id) = s.doc_id AS kept FROM s LEFT JOIN c ON c.s = s.s LEFT JOIN m ON m.a = c.a"""

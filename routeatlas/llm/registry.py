@@ -16,6 +16,8 @@ QUERIES = {
 }
 ORACLE_SQL = {
     "op1_chat_formatting": chat.OP1_SQL,
+    "op3_benchmark_decontamination": decontaminate.OP3_SQL,
     "op5_source_mixing": mixing.OP5_SQL,
+    "op9_minhash_neardup": neardup.OP9_SQL,
     "op10_line_dedup": lines.OP10_SQL,
 }
