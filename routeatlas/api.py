@@ -12,6 +12,7 @@ from routeatlas.operators import links as L
 from routeatlas.operators import prefix as X
 from routeatlas.plans import broadcast, expand, predict
 from routeatlas.plans.policy import PRESETS, Policy
+from routeatlas.sources.tables import small
 
 
 class PathAtlas:
@@ -31,7 +32,7 @@ class PathAtlas:
     def query_ips(self, pairs: DataFrame, policy: Policy = PRESETS["full"]) -> DataFrame:
         """(src_ip, dst_ip) addresses; unmapped ones are kept with reason 'unmapped'."""
         ips = pairs.select(F.explode(F.array("src_ip", "dst_ip")).alias("ip")).distinct()
-        got = X.longest_match(ips, self.prefixes).join(F.broadcast(self.prefix_clusters.select("base", "len", "cluster")), ["base", "len"], "left").select("ip", "cluster")
+        got = X.longest_match(ips, self.prefixes).join(small(self.prefix_clusters.select("base", "len", "cluster")), ["base", "len"], "left").select("ip", "cluster")
         side = lambda c, n: got.select(F.col("ip").alias(c), F.col("cluster").alias(n))
         met = pairs.join(side("src_ip", "src"), "src_ip", "left").join(side("dst_ip", "dst"), "dst_ip", "left")
         known = met.where("src is not null and dst is not null")

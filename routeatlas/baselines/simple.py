@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from routeatlas.functions.lineage import written
 from routeatlas.operators.prefix import mixed
 from routeatlas.plans.expand import LAYER
+from routeatlas.sources.tables import small
 
 
 def as_edges(rel: DataFrame) -> DataFrame:
@@ -65,7 +66,7 @@ def in_tied_set(truth: DataFrame, rel: DataFrame, dist: DataFrame) -> DataFrame:
     It must have the shortest length and never climb or cross after going down or across.
     """
     steps = truth.select("sas", "das", "as_path", F.size("as_path").alias("n"), F.posexplode(F.zip_with(F.slice("as_path", 1, F.size("as_path") - 1), F.slice("as_path", 2, F.size("as_path")), lambda x, y: F.struct(x.alias("b"), y.alias("a")))).alias("i", "s"))
-    kinds = steps.join(F.broadcast(rel.select(F.col("a").alias("ra"), F.col("b").alias("rb"), "kind")), (F.col("s.a") == F.col("ra")) & (F.col("s.b") == F.col("rb")), "left")
+    kinds = steps.join(small(rel.select(F.col("a").alias("ra"), F.col("b").alias("rb"), "kind")), (F.col("s.a") == F.col("ra")) & (F.col("s.b") == F.col("rb")), "left")
     w = W.partitionBy("sas", "das").orderBy("i")
     turned = F.coalesce(F.max(F.when(F.col("kind").isin("customer", "peer"), 1).otherwise(0)).over(w.rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
     ok = kinds.withColumn("bad", F.col("kind").isNull() | ((turned == 1) & F.col("kind").isin("provider", "peer")))
@@ -95,6 +96,17 @@ def coordinates(samples: DataFrame, dim: int = 2, rounds: int = 12, height: bool
     return state
 
 
+def against_all(rows: DataFrame, queries: DataFrame, key: str, per_block: int = 10_000, shares: int = 64) -> DataFrame:
+    """Every row beside every query, block by block: an equi-join on (block of queries, share of rows), so neither side need fit anywhere.
+
+    key: the rows' id, which deals them to shares; queries are dealt to blocks of about per_block.
+    """
+    blocks = max(1, -(-queries.count() // per_block))
+    q = queries.withColumns({"__b": F.pmod(F.xxhash64(*queries.columns[:1]), F.lit(blocks)), "__s": F.explode(F.sequence(F.lit(0), F.lit(shares - 1)))})
+    r = rows.withColumns({"__b": F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))), "__s": F.pmod(F.xxhash64(key), F.lit(shares)).cast("int")})
+    return r.join(q, ["__b", "__s"]).drop("__b", "__s")
+
+
 def distance(x: Column, y: Column) -> Column:
     return F.sqrt(F.aggregate(F.zip_with(x, y, lambda p, q: (p - q).cast("double") * (p - q).cast("double")), F.lit(0.0), lambda acc, v: acc + v))
 

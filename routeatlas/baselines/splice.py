@@ -11,6 +11,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from routeatlas.sources.tables import small
+
 
 def _indexed(hops: DataFrame) -> DataFrame:
     """hops with: n_out (ASes up to here), n_in (ASes from here), ms_out, ms_in (RTT halves), prev_as, next_as."""
@@ -45,7 +47,7 @@ def predict(pairs: DataFrame, out_hops: DataFrame, in_hops: DataFrame, triples:
     met = pairs.select("src", "dst").distinct().join(out, "src").join(into, ["dst", "cluster"])
     if triples is not None:
         t = triples.select(F.col("a1").alias("prev_as"), F.col("a2").alias("asn"), F.col("a3").alias("next_as"), F.lit(True).alias("known"))
-        met = met.join(F.broadcast(t), ["prev_as", "asn", "next_as"], "left").where("prev_as is null or next_as is null or known or prev_as = next_as").where("prev_as is null or next_as is null or prev_as <> next_as")
+        met = met.join(small(t), ["prev_as", "asn", "next_as"], "left").where("prev_as is null or next_as is null or known or prev_as = next_as").where("prev_as is null or next_as is null or prev_as <> next_as")
     met = met.withColumn("n_as", F.col("o.n_out") + F.col("i.n_in") - 1).withColumn("latency_ms", F.greatest(F.col("o.ms_out"), F.lit(0.0)) + F.greatest(F.col("i.ms_in"), F.lit(0.0)))
     met = met.withColumn("score", F.lit(0))
     if prefs is not None:
@@ -53,7 +55,8 @@ def predict(pairs: DataFrame, out_hops: DataFrame, in_hops: DataFrame, triples:
         other = opts.withColumnRenamed("first_as", "other")
         p = prefs.select(F.col("a1").alias("home"), F.col("better"), F.col("worse"))
         both = opts.join(other, ["src", "dst", "n_as", "home"]).where("first_as <> other")
-        both = both.join(F.broadcast(p), both["home"].eqNullSafe(p["home"]) & (((F.col("first_as") == F.col("better")) & (F.col("other") == F.col("worse"))) | ((F.col("first_as") == F.col("worse")) & (F.col("other") == F.col("better")))))
+        p = small(p)
+        both = both.join(p, both["home"].eqNullSafe(p["home"]) & (((F.col("first_as") == F.col("better")) & (F.col("other") == F.col("worse"))) | ((F.col("first_as") == F.col("worse")) & (F.col("other") == F.col("better")))))
         s = both.groupBy("src", "dst", "n_as", "first_as").agg(F.sum(F.when(F.col("first_as") == F.col("better"), -1).otherwise(1)).cast("int").alias("s"))
         met = met.join(s, ["src", "dst", "n_as", "first_as"], "left").withColumn("score", F.coalesce("s", F.lit(0)))
     best = met.groupBy("src", "dst").agg(F.min(F.struct("n_as", "score", "latency_ms", F.col("o.pos").alias("op"), F.col("i.pos").alias("ip"), F.col("o.trace_id").alias("ot"), F.col("i.trace_id").alias("it"))).alias("b"))

@@ -10,6 +10,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from routeatlas.functions.lineage import written
+from routeatlas.sources.tables import small
 
 def _by():
     return W.partitionBy("trace_id").orderBy("apos")
@@ -67,7 +68,7 @@ def relationships(ap: DataFrame, peer_ratio: float = 60.0, sibling_votes: int =
     """
     deg = degrees(ap)
     full = W.partitionBy("trace_id")
-    rows = ap.select("trace_id", "apos", "asn").join(F.broadcast(deg), "asn")
+    rows = ap.select("trace_id", "apos", "asn").join(small(deg), "asn")
     rows = rows.withColumn("crest", F.max(F.struct("degree", (-F.col("apos")).alias("p"))).over(full))
     edges = rows.select(
         "trace_id", "apos", (-F.col("crest.p")).alias("top"), F.col("asn").alias("x"), F.col("degree").alias("dx"), F.lead("asn").over(_by()).alias("y"), F.lead("degree").over(_by()).alias("dy"),
@@ -98,9 +99,11 @@ def merge_external(own: DataFrame, given: DataFrame) -> DataFrame:
     return own.join(g, ["a", "b"], "full_outer").select("a", "b", F.coalesce("given", "kind").alias("kind"))
 
 
-def as_distance(adj: DataFrame, most: int = 12) -> DataFrame:
-    """(a, d, dist): hop distance between all connected ASes, one breadth-first level a round."""
-    dist = written(adj.select(F.col("a")).distinct().select("a", F.col("a").alias("d"), F.lit(0).alias("dist")))
+def as_distance(adj: DataFrame, most: int = 12, targets: DataFrame | None = None) -> DataFrame:
+    """(a, d, dist): hop distance of every connected AS to all others, or to the targets (d) only; one breadth-first level a round."""
+    ends = adj.select(F.col("a").alias("d")).distinct()
+    ends = ends if targets is None else ends.join(targets.select("d").distinct(), "d", "left_semi")
+    dist = written(ends.select(F.col("d").alias("a"), "d", F.lit(0).alias("dist")))
     front = dist
     for k in range(1, most + 1):
         step = front.select(F.col("a").alias("b"), "d").join(adj, "b").select("a", "d").distinct()
@@ -119,7 +122,6 @@ def preferences(ap: DataFrame, ratio: float = 3.0, same_length: bool = True, dis
     `ratio` times the votes of its reverse; so at most one direction does, and none if votes waver.
     """
     adj = written(adjacency(ap)) if adj is None else adj
-    dist = as_distance(adj) if dist is None else dist
     full = W.partitionBy("trace_id").orderBy("apos").rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
     rows = ap.select("trace_id", "apos", "asn", F.lead("asn").over(_by()).alias("took"), F.max("apos").over(full).alias("last"), F.last("asn").over(full).alias("d"), F.collect_list("asn").over(_by().rowsBetween(W.unboundedPreceding, 0)).alias("passed"))
     taken = rows.where("took is not null").select(F.col("asn").alias("a1"), F.col("took").alias("better"), "d", (F.col("last") - F.col("apos") - 1).alias("left"), "passed", "trace_id")
@@ -129,6 +131,9 @@ def preferences(ap: DataFrame, ratio: float = 3.0, same_length: bool = True, dis
         # many traces take the same decision: count equal ones before the graph is joined
         taken = taken.drop("trace_id")
     taken = taken.groupBy("a1", "better", "d", "left", "passed").agg(F.count(F.lit(1)).alias("m"))
+    taken = written(taken)
+    # distances only to the destinations that occur
+    dist = as_distance(adj, targets=taken.select("d")) if dist is None else dist
     options = taken.join(adj.select(F.col("a").alias("a1"), F.col("b").alias("x")), "a1").where("x <> better and not array_contains(passed, x)")
     far = dist.select(F.col("a").alias("x"), "d", "dist")
     reach = options.join(far, ["x", "d"])

@@ -11,6 +11,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from routeatlas.plans.policy import Policy
+from routeatlas.sources.tables import small
 
 PLANE, LAYER = 1 << 33, 1 << 32
 
@@ -51,12 +52,12 @@ def up_down(links: DataFrame, rel: DataFrame | None, policy: Policy, late: DataF
     inside = F.col("as_u") == F.col("as_v")
     if rel is not None:
         r = rel.select(F.col("a").alias("as_v"), F.col("b").alias("as_u"), "kind")
-        base = base.join(F.broadcast(r), ["as_u", "as_v"], "left")
+        base = base.join(small(r), ["as_u", "as_v"], "left")
     else:
         base = base.withColumn("kind", F.lit(None).cast("string"))
     if late is not None and policy.late_exit:
         l = late.select(F.col("a").alias("as_u"), F.col("b").alias("as_v"), F.lit(True).alias("late"))
-        base = base.join(F.broadcast(l.distinct()), ["as_u", "as_v"], "left")
+        base = base.join(small(l.distinct()), ["as_u", "as_v"], "left")
     else:
         base = base.withColumn("late", F.lit(None).cast("boolean"))
     unknown = "peer" if policy.unknown == "peer" else None

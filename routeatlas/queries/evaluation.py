@@ -268,7 +268,7 @@ def embedding_closest10(spark, d):
     """Ten closest hosts by eight of their hidden coordinates against by all, for every hundredth host (the queries of a search) and all others."""
     e = table(spark, d, "embeddings", "vec_id", "embedding")
     q = e.where("vec_id % 100 = 0").select(F.col("vec_id").alias("src"), F.col("embedding").alias("x"))
-    p = e.join(F.broadcast(q), F.col("src") != F.col("vec_id"))
+    p = simple.against_all(e, q, "vec_id").where("src <> vec_id")
     head = lambda c: F.slice(c, 1, 8)
     p = p.select("src", F.col("vec_id").alias("dst"), F.round(simple.distance(F.col("x"), F.col("embedding")), 9).alias("real"), F.round(simple.distance(head("x"), head("embedding")), 9).alias("est"))
     return M.closest_overlap(p, "est", "real")

@@ -282,5 +282,5 @@ def coordinate_distance(spark, d):
     """The ten nearest hosts by coordinates of every hundredth host, searched among all others."""
     e = table(spark, d, "embeddings", "vec_id", "embedding")
     q = e.where("vec_id % 100 = 0").select(F.col("vec_id").alias("src"), F.col("embedding").alias("x"))
-    p = e.join(F.broadcast(q), F.col("src") != F.col("vec_id")).select("src", F.col("vec_id").alias("dst"), F.round(simple.distance(F.col("x"), F.col("embedding")), 6).alias("ms"))
+    p = simple.against_all(e, q, "vec_id").where("src <> vec_id").select("src", F.col("vec_id").alias("dst"), F.round(simple.distance(F.col("x"), F.col("embedding")), 6).alias("ms"))
     return p.withColumn("r", F.row_number().over(W.partitionBy("src").orderBy("ms", "dst"))).where("r <= 10").drop("r")
