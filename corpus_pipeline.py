@@ -26,17 +26,18 @@ def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of near-duplicates (five-word shingles, 0.8) the document with the smallest id; of rows equal in id and text one.
 
-    An id of several texts names none of them: such rows are told apart by a hash of id and text and come after all other
-    ids. Rows without an id are in no group.
+    Rows are told apart by id and a hash of the text, so an id of several texts names none of them. Rows without an id are
+    in no group. Texts are shuffled once, to meet the keys that stay.
     """
-    marked = docs.withColumn("__text", F.sha2("text", 256))
-    texts = marked.where("doc_id is not null").groupBy("doc_id").agg(F.min("__text").alias("lo"), F.max("__text").alias("hi"), F.count_if(F.col("__text").isNull()).alias("none"))
-    shared = written(texts.where("lo <> hi or (none > 0 and lo is not null)").select(F.col("doc_id").alias("__shared")))
-    own = F.xxhash64("doc_id", "__text").bitwiseAND(F.lit((1 << 62) - 1)).bitwiseOR(F.lit(1 << 62))
-    marked = marked.join(shared, F.col("doc_id") == F.col("__shared"), "left").withColumn("__row", F.when(F.col("__shared").isNotNull(), own).otherwise(F.col("doc_id").cast("long"))).drop("__shared")
-    kept = neardup.near_duplicates(marked, k=5, similarity=0.8, id_col="__row").where("kept").select(F.col("doc_id").alias("__kept")).distinct()
-    left = marked.join(kept, F.col("__row").eqNullSafe(F.col("__kept")), "left_semi")
-    return left.dropDuplicates(["doc_id", "__text"]).select(*docs.columns)
+    text = F.xxhash64("text")
+    marked = docs.withColumn("__row", F.when(F.col("doc_id").isNotNull(), F.struct(F.col("doc_id").alias("id"), text.alias("h"))))
+    kept = neardup.near_duplicates(marked, k=5, similarity=0.8, id_col="__row").where("kept and doc_id is not null").select(F.col("doc_id").alias("__row"))
+    keys = written(kept.distinct())
+    left = marked.join(keys.hint("merge"), "__row", "left_semi")
+    if keys.count() < kept.count():
+        left = left.dropDuplicates(["__row"])
+    unnamed = docs.where("doc_id is null").withColumn("__text", F.sha2("text", 256)).dropDuplicates(["__text"])
+    return left.select(*docs.columns).unionByName(unnamed.select(*docs.columns))
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
