@@ -44,7 +44,7 @@ def tokens(text, blank=False):
 @pytest.mark.parametrize("name", sorted(registry.ORACLE_SQL))
 def test_sql(spark, tiny, name):
     con = duckdb.connect()
-    for t in ("documents", "conversations"):
+    for t in ("documents", "conversations", "benchmark"):
         con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{tiny}/{t}.parquet'")
     want = con.sql(registry.ORACLE_SQL[name])
     cols = sorted(want.columns)
