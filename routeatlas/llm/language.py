@@ -166,9 +166,11 @@ def train(samples: dict[str, list[str]], order: int = ORDER) -> ContextTrees:
 def sample(docs: DataFrame, learn: Column, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", rows_per_language: int = ROWS_PER_LANGUAGE) -> DataFrame:
     """(lang, text): about rows_per_language of each language's rows for which `learn` holds, or all where there are fewer."""
     rows = docs.where(learn).select(F.col(lang_col).cast("string").alias("lang"), F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).where("lang is not null and text <> ''")
-    n = rows.groupBy("lang").agg(F.least(F.lit(1.0), F.lit(float(rows_per_language)) / F.count(F.lit(1))).alias("share"))
+    # one row a language, as the model has one tree a language: known to the driver, so no text is shuffled by its language
+    n = [(r["lang"], min(1.0, rows_per_language / r["count"])) for r in rows.groupBy("lang").count().collect()]
+    shares = docs.sparkSession.createDataFrame(n, "lang string, share double")
     draw = F.pmod(F.xxhash64(F.lit(23), "id", "text"), F.lit(1 << 40)) / float(1 << 40)
-    return rows.join(n, "lang").where(draw < F.col("share")).dropDuplicates(["lang", "id", "text"]).select("lang", "text")
+    return rows.join(F.broadcast(shares), "lang").where(draw < F.col("share")).dropDuplicates(["lang", "id", "text"]).select("lang", "text")
 
 
 def fit(docs: DataFrame, learn: Column, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", rows_per_language: int = ROWS_PER_LANGUAGE, order: int = ORDER) -> ContextTrees:
