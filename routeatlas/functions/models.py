@@ -47,3 +47,8 @@ def composed_loss(loss: Column) -> Column:
     """Aggregate: loss of all links of a path; null loss is 0 and a link that loses all makes it 1."""
     p = F.coalesce(loss, F.lit(0.0))
     return F.when(F.max(p) >= 1, 1.0).otherwise(1 - F.exp(F.sum(F.when(p < 1, F.log1p(-p)).otherwise(0.0))))
+
+
+def in_millionths(loss: Column) -> Column:
+    """A loss to six digits, halves up. Composed losses are sums of logarithms: their error (about 1e-16) is cut first, else it decides exact halves."""
+    return F.round(F.round(loss, 12), 6)

@@ -10,7 +10,7 @@ from routeatlas.apps import choose
 from routeatlas.baselines import simple, splice
 from routeatlas.experiments import context
 from routeatlas.functions.lineage import written
-from routeatlas.functions.models import call_score, long_transfer, short_transfer, throughput
+from routeatlas.functions.models import call_score, in_millionths, long_transfer, short_transfer, throughput
 from routeatlas.metrics import paths as M
 from routeatlas.operators import asgraph, delta
 from routeatlas.operators import links as L
@@ -180,7 +180,7 @@ def splice_improved(spark, d):
 def splice_loss(spark, d):
     """Loss along the spliced paths from the measured links."""
     c = context(spark, d)
-    return predict.loss_of(_spliced(c), c.atlas.links, ["src", "dst"]).withColumn("loss", F.round("loss", 6))
+    return predict.loss_of(_spliced(c), c.atlas.links, ["src", "dst"]).withColumn("loss", in_millionths(F.col("loss")))
 
 
 def _as_truth(c) -> DataFrame:
