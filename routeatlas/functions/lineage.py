@@ -60,6 +60,11 @@ def written(df: DataFrame) -> DataFrame:
     return _write(df, _folder(df.sparkSession))
 
 
+def release(spark: SparkSession) -> None:
+    """Let go of finished jobs' broadcasts and shuffle files: Spark frees them only once the driver has collected the handles, which a driver with room left does late."""
+    spark._jvm.System.gc()
+
+
 @contextmanager
 def scratch(spark: SparkSession) -> Iterator[Callable[[DataFrame], DataFrame]]:
     """A scope whose `written` tables are deleted at its end. The function it gives writes a result that outlives it."""

@@ -15,10 +15,12 @@
    Agreement on `matches` coordinates is counted on the signatures and survivors are
    confirmed on the full shingle sets. Confirmed links give components.
 4. Classes outside their posting's largest component are then tried against a few, and a few more, random
-   members of it, the nearest first: linear again, and enough for most.
+   members of it, the nearest first: linear again, and enough for most. Once no posting holds two components
+   nothing is left to try: components only grow, so the passes to come are left out.
 5. Pairs of one posting that are still in different components are compared exhaustively, inside
    the join and then on full sets, each pair once. No pair inside a component is made. A large posting is
    dealt into blocks of about `BLOCK` classes, and each pair of blocks is a join key of its own.
+Between the passes the driver lets go of what finished jobs have left in it.
 Every comparison first uses a parity bitmap of the full sets, whose differing bits never exceed the symmetric
 difference: an exact bound, so of the pairs that can't be linked hardly any leaves a join.
 Joins whose sides all grow with the table (postings, bitmaps) are merge joins at every size, so the plan is the same one however many texts there are.
@@ -39,7 +41,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from routeatlas.functions.lineage import rows_within, scratch, written
+from routeatlas.functions.lineage import release, rows_within, scratch, written
 from routeatlas.llm.words import NONBLANK, Words, mix, shingle_sets, slices, utf8
 from routeatlas.operators.components import connected_components
 from routeatlas.sources.tables import BROADCAST_ROWS
@@ -189,13 +191,12 @@ def _mixed(posts: DataFrame, member: DataFrame) -> tuple[DataFrame, DataFrame]:
     return labelled, written(big)
 
 
-def _outsiders(posts: DataFrame, member: DataFrame, centres: int, turn: int, tokens: int = 4) -> DataFrame:
+def _outsiders(labelled: DataFrame, big: DataFrame, centres: int, turn: int, tokens: int = 4) -> DataFrame:
     """Pairs (a, b, x) of a class x outside its posting's largest component and a few centres of that posting.
 
     Centres are random members of the largest component and, of the others, the most typical one and random ones (so a
     second group in the same posting gathers, too). Linear in the postings. What it misses is left to the exhaustive pass.
     """
-    labelled, big = _mixed(posts, member)
     met = labelled.join(big, "token").withColumn("inside", F.col("comp") == F.col("big"))
     draw = F.xxhash64("node", F.lit(turn))
     w = W.partitionBy("token", "inside").orderBy(draw)
@@ -214,9 +215,8 @@ def agreeing_best(pairs: DataFrame, classes: DataFrame, tried: DataFrame, matche
     return met.withColumn("r", F.row_number().over(w)).where(F.col("r") <= best).select("a", "b").distinct()
 
 
-def _all_between(posts: DataFrame, member: DataFrame, classes: DataFrame, tried: DataFrame, matches: int, similarity: float) -> DataFrame:
+def _all_between(labelled: DataFrame, big: DataFrame, classes: DataFrame, tried: DataFrame, matches: int, similarity: float) -> DataFrame:
     """Every untried pair of one posting and two components that agrees on enough coordinates."""
-    labelled, big = _mixed(posts, member)
     left = labelled.join(big.select("token"), "token")
     # blocks of a posting: a row meets every block, its own included, under the unordered pair of the two
     blocks = left.groupBy("token").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"))
@@ -294,18 +294,25 @@ def near_duplicates(
         tried = written(agreeing(star, cands, matches, similarity))
         links = written(confirm(tried, texts, k, similarity))
 
+        release(docs.sparkSession)
         member = connected_components(links.unionByName(_shared_ids(rows)))
-        for turn, centres in enumerate((2, 6)):
-            fresh = written(agreeing_best(_outsiders(posts, member, centres, turn), cands, tried, matches, similarity))
+        for turn, centres in enumerate((2, 6, None)):
+            release(docs.sparkSession)
+            labelled, big = _mixed(posts, member)
+            if big.isEmpty():
+                break
+            if centres:
+                fresh = written(agreeing_best(_outsiders(labelled, big, centres, turn), cands, tried, matches, similarity))
+            else:
+                fresh = written(_all_between(labelled, big, cands, tried, matches, similarity))
             if fresh.isEmpty():
                 continue
-            tried = written(tried.unionByName(fresh))
+            tried = written(tried.unionByName(fresh)) if centres else tried
             fresh = written(confirm(fresh, texts, k, similarity))
-            links, member = links.unionByName(fresh), _joined(member, fresh)
-        fresh = written(_all_between(posts, member, cands, tried, matches, similarity))
-        if not fresh.isEmpty():
-            fresh = written(confirm(fresh, texts, k, similarity))
-            links, member = links.unionByName(fresh), _joined(member, fresh)
+            release(docs.sparkSession)
+            if not fresh.isEmpty():
+                links, member = links.unionByName(fresh), _joined(member, fresh)
+        release(docs.sparkSession)
 
         links = links.distinct()
         degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count(F.lit(1)).alias("links"))

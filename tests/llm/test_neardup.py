@@ -41,3 +41,15 @@ def test_blocks_of_a_posting_lose_no_pair(spark, block, monkeypatch):
         rows.append((i, " ".join(t)))
     got = {r["doc_id"]: (r["component_id"], r["n_shingles"]) for r in neardup.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string"), k=2).collect()}
     assert got == brute(rows, 2)
+
+
+def test_passes_end_once_no_posting_holds_two_components(spark, monkeypatch):
+    """The centres link the whole group at once, so nothing is left to try; between the passes finished jobs are let go."""
+    tried, let_go = [], []
+    for name in ("_outsiders", "_all_between"):
+        monkeypatch.setattr(neardup, name, lambda *a, real=getattr(neardup, name), name=name: tried.append(name) or real(*a))
+    monkeypatch.setattr(neardup, "release", lambda s: let_go.append(1))
+    rows = [(i, " ".join([*words(1)[:-1], f"x{i}"])) for i in range(6)] + [(10 + i, " ".join(words(20 + i))) for i in range(3)]
+    got = {r["doc_id"]: r["component_id"] for r in neardup.near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string"), k=2).collect()}
+    assert got == {**dict.fromkeys(range(6), 0), 10: 10, 11: 11, 12: 12}
+    assert not tried and len(let_go) >= 3
